@@ -1,11 +1,19 @@
 """The registered queries of the corpus operators and, where SQL can express them, their SQL."""
 
+from hierscan.llm.decontaminate import OP3_SQL, op3_wu_manber
+from hierscan.llm.language_id import op8_ftrl_langid
 from hierscan.llm.near_dup import op4_anchor_simhash
 from hierscan.llm.packing import op5_best_two_fit
+from hierscan.llm.quality_rules import op9_line_cleaning
+from hierscan.llm.toxicity import op7_toxic_segments
 
 QUERIES = {
+    "op3_wu_manber": op3_wu_manber,
     "op4_anchor_simhash": op4_anchor_simhash,
     "op5_best_two_fit": op5_best_two_fit,
+    "op7_toxic_segments": op7_toxic_segments,
+    "op8_ftrl_langid": op8_ftrl_langid,
+    "op9_line_cleaning": op9_line_cleaning,
 }
 
-SQL: dict[str, str] = {}
+SQL: dict[str, str] = {"op3_wu_manber": OP3_SQL}
