@@ -11,6 +11,7 @@ by a third of all pieces is still spread.
 from __future__ import annotations
 
 import math
+import re
 import struct
 import zlib
 from collections.abc import Iterator
@@ -24,26 +25,42 @@ from hierscan.llm.common import in_slices, process_cache, settle, table, text_by
 
 MAX_TOKENS, END_ID = 4096, 1
 #: Words whose ids a Python worker keeps; the cache is emptied when full.
-CACHED_WORDS = 200_000
+CACHED_WORDS = 600_000
 PIECES_PER_BUCKET = 500_000
 
 
+#: Splits off a full stop or comma that ends a word in an ASCII or Latin-1 letter, as the tokenizer does itself.
+STOP = re.compile(rb"(?:(?<=[a-z])|(?<=\xc3[\x80-\x96\x98-\xb6\xb8-\xbf]))([.,])(?=[\x20\x09-\x0d]|$)")
+
+
 class WordIds(dict):
-    """Little-endian ids by white-space-free word. The tokenizer never joins across ASCII white space, so words can be encoded one by one."""
+    """Little-endian ids by word. The tokenizer never joins across ASCII white space, so words can be encoded apart from each other."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.encoder = Tokenizer.from_file(path)
 
-    def __missing__(self, word: bytes) -> bytes:
-        ids = self.encoder.encode(word.decode(), add_special_tokens=False).ids
-        return self.setdefault(word, struct.pack(f"<{len(ids)}I", *ids))
-
-    def ids(self, data: bytes | None) -> bytes:
-        if len(self) > CACHED_WORDS:
+    def learn(self, words: list[bytes]) -> None:
+        """Encodes unknown words, many in one call, and deals out the ids by the words' places."""
+        for at in range(0, len(words), 4096):
+            texts = [w.decode() for w in words[at : at + 4096]]
+            ends = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1)
+            found = self.encoder.encode(" ".join(texts), add_special_tokens=False)
+            ids = np.array(found.ids, "<u4").tobytes()
+            cuts = np.searchsorted(np.array([x[0] for x in found.offsets], np.int64), ends) * 4
+            self.update(zip(words[at : at + 4096], (ids[a:b] for a, b in zip([0, *cuts[:-1].tolist()], cuts.tolist()))))
+
+    def of(self, texts: list[bytes | None]) -> list[bytes]:
+        """The ids of each text and the end id after them. Lower case and stops are taken off beforehand where no special token can be meant."""
+        split = [(STOP.sub(rb" \1", data.lower()) if b"<|" not in data else data).split() for data in (x or b"" for x in texts)]
+        words = set().union(*split)
+        unknown = words.difference(self)
+        if len(self) + len(unknown) > CACHED_WORDS:
             self.clear()
-        return b"".join(map(self.__getitem__, (data or b"").split())) + struct.pack("<I", END_ID)
+            unknown = words
+        self.learn(sorted(unknown))
+        return [b"".join(map(self.__getitem__, x)) + struct.pack("<I", END_ID) for x in split]
 
 
 def default_tokenizer() -> str:
@@ -60,8 +77,7 @@ def pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", toke
         words = process_cache(f"word_ids_{zlib.crc32(path.encode())}", lambda: WordIds(path))
         for batch in in_slices(batches):
             rows = []
-            for key, data in zip(batch.column(0).to_pylist(), text_bytes(batch, "text")):
-                ids = words.ids(data)
+            for key, ids in zip(batch.column(0).to_pylist(), words.of(text_bytes(batch, "text"))):
                 rows += ((key, k, at // 4, len(part := ids[at : at + 4 * max_tokens]) // 4, zlib.crc32(part)) for k, at in enumerate(range(0, len(ids), 4 * max_tokens)))
             yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()))], names=["doc_id", "piece", "start", "length", "ids_crc32"])
 
