@@ -1,9 +1,9 @@
 """Toxic passages by maximum-scoring segment search over token log-odds.
 
 Fit: on a bounded sample of labelled documents, count in how many toxic and other documents each unit (a word, or a
-prefix of 4 to 6 characters of a longer word) occurs. Log-odds are smoothed by a Dirichlet prior in proportion to the
-unit's overall share, and units whose log-odds stand clear of their standard error are kept. A word scores the highest
-of its units, and words without one cost DRIFT, so that ordinary text has a negative mean.
+prefix of 4 to 8 characters of a longer word) occurs. Log-odds are smoothed by a Dirichlet prior in proportion to the
+unit's overall share, and a unit's score is the lower confidence bound of its log-odds. A word scores the highest of its
+units, and words without one cost DRIFT, so that ordinary text has a negative mean.
 
 Search: all maximal scoring segments of a document in one linear scan. A segment of score S in n words is expected
 K n exp(-lambda S) times by chance; lambda and K come from the score distribution of documents that aren't toxic, so
@@ -29,11 +29,11 @@ from hierscan.llm.common import in_slices, remainder, table
 
 #: Most labelled documents to fit on, most units kept, and most documents for the calibration.
 FIT_ROWS, MOST_UNITS, CALIBRATION_ROWS = 40_000, 50_000, 20_000
-#: Weight of the prior against the counts, least z of a unit, cost of any other word.
-PRIOR, LEAST_Z, DRIFT = 0.02, 2.2, 0.25
+#: Weight of the prior against the counts, standard errors that a unit's score lies below its log-odds, cost of any other word.
+PRIOR, ERRORS_BELOW, DRIFT = 0.1, 1.64, 0.4
 #: Segments expected more often than this by chance don't count.
 SIGNIFICANT = 0.5
-PREFIXES = (4, 5, 6)
+PREFIXES = (4, 5, 6, 7, 8)
 MOST_STATISTIC = 60.0
 WORD = re.compile(r"[^\W\d_]+")
 #: Words whose score one task keeps; then it starts afresh.
@@ -124,7 +124,7 @@ def unit_counts(fit: DataFrame) -> DataFrame:
 
 
 def log_odds(counts: DataFrame, most: int = MOST_UNITS) -> dict[str, float]:
-    """Score by unit: positive, clear of its standard error, the `most` clearest."""
+    """Score by unit: the lower confidence bound of its log-odds where that is well above 0, the `most` highest."""
     total = counts.where("unit = ''").collect()
     if not total or not total[0]["toxic"] or not total[0]["other"]:
         return {}
@@ -132,10 +132,9 @@ def log_odds(counts: DataFrame, most: int = MOST_UNITS) -> dict[str, float]:
     prior = PRIOR * (F.col("toxic") + F.col("other"))
     rest = PRIOR * (t + o)
     y1, y0 = F.col("toxic") + prior, F.col("other") + prior
-    delta = F.log(y1 / (t + rest + 1 - y1)) - F.log(y0 / (o + rest + 1 - y0))
-    z = delta / F.sqrt(1 / y1 + 1 / y0)
-    kept = counts.where("unit <> '' AND toxic > 0").select("unit", delta.alias("delta"), z.alias("z")).where((F.col("z") > LEAST_Z) & (F.col("delta") > 2 * DRIFT))
-    return {r["unit"]: r["delta"] for r in kept.orderBy(F.desc("z"), "unit").limit(most).collect()}
+    bound = F.log(y1 / (t + rest + 1 - y1)) - F.log(y0 / (o + rest + 1 - y0)) - ERRORS_BELOW * F.sqrt(1 / y1 + 1 / y0)
+    kept = counts.where("unit <> '' AND toxic > 0").select("unit", bound.alias("bound")).where(F.col("bound") > 2 * DRIFT)
+    return {r["unit"]: r["bound"] for r in kept.orderBy(F.desc("bound"), "unit").limit(most).collect()}
 
 
 def root_lambda(values: Counter) -> float:
