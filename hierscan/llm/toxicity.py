@@ -81,17 +81,20 @@ def maximal_segments(scores: np.ndarray) -> list[tuple[int, int, float]]:
     """All maximal scoring segments as (start, end, score), in one scan of the positive positions; candidates are kept with the totals before and after them."""
     total = np.concatenate([[0.0], np.cumsum(scores)])
     held: list[tuple[int, int, float, float]] = []
+    lower: list[int] = []  # of each candidate: the last one before it that begins at a lower total
     for at in np.flatnonzero(scores > 0).tolist():
         start, end, low, high = at, at + 1, float(total[at]), float(total[at + 1])
+        j = len(held) - 1
         while True:
-            j = len(held) - 1
             while j >= 0 and held[j][2] >= low:
-                j -= 1
+                j = lower[j]
             if j < 0 or held[j][3] >= high:
                 held.append((start, end, low, high))
+                lower.append(j)
                 break
-            start, low = held[j][0], held[j][2]
-            del held[j:]
+            start, low, before = held[j][0], held[j][2], lower[j]
+            del held[j:], lower[j:]
+            j = before
     return [(a, b, high - low) for a, b, low, high in held]
 
 
