@@ -109,6 +109,14 @@ def orders_by_nation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "orders").select("o_custkey", "o_orderdate", "o_totalprice").join(customers, F.col("o_custkey") == F.col("c_custkey"))
 
 
+def orders_by_nation_priority(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """block (nation), domain (region), method (order priority), value (mean price): a table of the shape that rank tests take."""
+    nations = load(spark, sf_dir, "nation").join(F.broadcast(load(spark, sf_dir, "region")), F.col("n_regionkey") == F.col("r_regionkey")).select("n_nationkey", "n_name", "r_name")
+    customers = load(spark, sf_dir, "customer").select("c_custkey", "c_nationkey").join(F.broadcast(nations), F.col("c_nationkey") == F.col("n_nationkey"))
+    orders = load(spark, sf_dir, "orders").select("o_custkey", "o_orderpriority", "o_totalprice").join(customers, F.col("o_custkey") == F.col("c_custkey"))
+    return orders.groupBy(F.col("n_name").alias("block"), F.col("r_name").alias("domain"), F.col("o_orderpriority").alias("method")).agg(F.round(F.avg("o_totalprice"), 2).alias("value"))
+
+
 def nation_weekly(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fill_gaps(make_series(orders_by_nation(spark, sf_dir), F.col("o_orderdate"), cents("o_totalprice"), "week", series=F.col("n_name")))
 
