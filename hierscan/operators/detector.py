@@ -143,10 +143,10 @@ def score_against(model: tuple[DataFrame, DataFrame], windows: DataFrame) -> Dat
     return scoring.fuse(parts)
 
 
-def contamination_by_level(result: Result, labels: DataFrame) -> DataFrame:
-    """Share of anomalous windows among the members of each level; labels: series_id, t, label. A window is anomalous if a point that it covers is."""
+def contamination_by_level(result: Result, labels: DataFrame, share: float = 0.5) -> DataFrame:
+    """Share of anomalous windows among the members of each level; labels: series_id, t, label. A window is anomalous if more than `share` of the points that it covers are."""
     from hierscan.operators.windows import covering
 
-    marked = covering(result.windows.select("series_id", "i", "start"), labels, result.m).groupBy("series_id", "i").agg(F.max("label").alias("label"))
+    marked = covering(result.windows.select("series_id", "i", "start"), labels, result.m).groupBy("series_id", "i").agg((F.avg("label") > share).cast("int").alias("label"))
     members = result.members.select("series_id", "level", "i").join(marked, ["series_id", "i"])
     return members.groupBy("series_id", "level").agg(F.count("*").alias("members"), F.avg("label").alias("share"))
