@@ -31,6 +31,8 @@ from hierscan.llm.common import in_slices, settle, text_bytes
 SHINGLE, BITS, SEED = 3, 2, 42
 #: Links that one task reduces at once; more links are dealt over more tasks.
 LINKS_PER_TASK = 250_000
+#: A fingerprint that so many-th part of all documents share is hot.
+HOT_SHARE = 1000
 SIGN = 1 << 63
 
 
@@ -125,13 +127,17 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     don't matter. No rows in: no rows out.
     """
     docs = settle(fingerprints(docs, id_col, text_col))
-    first = docs.groupBy("fp").agg(F.min("doc_id").alias("first"))
+    first = docs.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count("*").alias("n"))
     labels = settle(components(links(first.select("fp"))))
     linked = labels.join(first, labels.node == first.fp).select("node", "label", "first")
     smallest = linked.groupBy("label").agg(F.min("first").alias("least"))
     least = linked.join(smallest, "label").select(F.col("node").alias("fp"), "least")
-    groups = first.join(least, "fp", "left").select("fp", F.coalesce("least", "first").alias("component_id"))
-    return docs.join(groups, "fp").select("doc_id", "fp", "component_id")
+    groups = settle(first.join(least, "fp", "left").select("fp", "n", F.coalesce("least", "first").alias("component_id")))
+    # Fingerprints of many copies, of which there are at most HOT_SHARE, go out by broadcast, so that no task gets all copies.
+    often = F.col("n") >= max(2, docs.count() / HOT_SHARE)
+    hot, rest = F.broadcast(groups.where(often)), groups.where(~often)
+    out = docs.join(hot, "fp").unionByName(docs.join(hot.select("fp"), "fp", "left_anti").join(rest, "fp"))
+    return out.select("doc_id", "fp", "component_id")
 
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
