@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hierscan.operators import grouping
+from hierscan.operators.graph import by_graph
 from hierscan.operators.kernel import choose, group, most_levels, nearest
 from hierscan.operators.kernel import hierarchy as local_hierarchy
 from hierscan.operators.nearest import STRATEGIES, local_refs, rows_of
@@ -77,7 +78,7 @@ def level_by_level(windows: DataFrame, nn: str = "auto", k_target: int = 1, incl
         stats["strategies"].append(s.name)
         stats["pairs"] += s.pairs
         stats["approx_levels"] += not s.exact
-        near = settle(STRATEGIES[s.name](ask, refs, exclusion))
+        near = settle({**STRATEGIES, "graph": by_graph}[s.name](ask, refs, exclusion))
         if level == 0:
             if include_l0:
                 scores.append(near.select("series_id", F.lit(0).alias("level"), "i", F.col("d").alias("q"), F.col("nn").alias("ref")))

@@ -21,6 +21,8 @@ def plan(n: int, refs: int, m: int, nn: str = "auto", local: int = LOCAL_WINDOWS
     fits = refs * m * 8 <= BROADCAST_BYTES
     if nn in ("pivot", "lsh", "graph"):
         return Strategy(nn, False, n * refs**0.5 * 9, "asked for")
+    if nn in ("broadcast", "blocks", "join"):
+        return Strategy(nn, True, n * refs, "asked for")
     if nn == "auto" and n <= local:
         return Strategy("local", True, n * refs, "a task finishes the whole series")
     if nn == "exact" or n <= exact or refs <= local:

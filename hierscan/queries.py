@@ -389,3 +389,4 @@ def _approx(name, strategy):
 
 _approx("hrd_approx_pivot", "pivot")
 _approx("hrd_approx_lsh", "lsh")
+_approx("hrd_approx_graph", "graph")

@@ -71,6 +71,16 @@ def test_approximate_neighbours_are_near_and_repeatable(windows):
     assert approx.where("nn IS NULL OR nn = i").count() == 0
 
 
+def test_graphs_by_shard(windows):
+    from hierscan.operators.graph import by_graph
+
+    exact = settle(nearest.by_broadcast(windows, windows))
+    for shard in (200, 50_000):
+        approx = settle(by_graph(windows, windows, shard=shard))
+        r = R.nn_recall(exact, approx).first()
+        assert r.recall >= 0.9 and r.ratio <= 1.05 and approx.where("nn IS NULL OR nn = i OR ref IS NULL").count() == 0
+
+
 def test_levels_over_the_cluster_are_those_of_one_task(windows):
     local, spread = HRD(m=16)._hierarchy(windows), level_by_level(windows, local=100)
     assert spread.stats["levels"] == [705, 146, 25, 8, 2, 1]
