@@ -77,7 +77,10 @@ class HRD:
     tail: str = "drop"
 
     def _hierarchy(self, windows: DataFrame) -> Hierarchy:
-        return build(windows, self.nn, k_target=self.k_target, include_l0=self.include_l0, tie=self.tie, select=self.select, max_levels=self.max_levels, exclusion=self.exclusion)
+        found = build(windows, self.nn, k_target=self.k_target, include_l0=self.include_l0, tie=self.tie, select=self.select, max_levels=self.max_levels, exclusion=self.exclusion)
+        if found.stats.get("strategy") != "local":  # that one is settled as a whole
+            found.scores, found.members = settle(found.scores), settle(found.members)
+        return found
 
     def _scored(self, found: Hierarchy) -> tuple[DataFrame, DataFrame, DataFrame]:
         scores = found.scores
@@ -95,7 +98,6 @@ class HRD:
         m = acf_window(source.where("channel = 0")) if self.m == "acf" else int(self.m)
         windows = settle(normalise(slide(source, m, self.stride, self.tail), self.normalise))
         found = self._hierarchy(windows)
-        found.scores, found.members = settle(found.scores), settle(found.members)
         scores, z, fused = self._scored(found)
         points = source.where("channel = 0") if "channel" in source.columns else source
         starts = windows.select("series_id", "i", "start")
@@ -110,7 +112,6 @@ class HRD:
         x = F.transform(F.col(vec_col), lambda v: F.round(v.cast("double") * lattice) if lattice else v.cast("double"))
         windows = settle(df.select(F.lit("s").alias("series_id"), F.col(id_col).cast("long").alias("i"), F.col(id_col).cast("long").alias("start"), x.alias("x")))
         found = self._hierarchy(windows)
-        found.scores, found.members = settle(found.scores), settle(found.members)
         scores, z, fused = self._scored(found)
         return Result(None, fused, scores, z, found.members, windows, 1, found.stats)
 

@@ -35,24 +35,44 @@ class Hierarchy:
 
 
 def per_series(windows: DataFrame, k_target: int = 1, include_l0: bool = True, tie: str = "printed", select: str = "root", max_levels: int | None = None, exclusion: int = 0) -> Hierarchy:
-    """Each series whole in one task: for series of at most LOCAL_WINDOWS windows."""
+    """Each series whole in one task: for series of at most LOCAL_WINDOWS windows. A task takes its series one after the other from a sorted stream."""
+    types = {"series_id": pa.string(), "level": pa.int32(), "i": pa.int64(), "q": pa.float64(), "ref": pa.int64(), "nn": pa.int64(), "d": pa.float64(), "k": pa.int64(), "to": pa.int64(), "p": pa.int64()}
 
-    def run(key: tuple, table: pa.Table) -> pa.Table:
-        table = table.sort_by("i")
-        ids, x = table.column("i").to_numpy(), rows_of(table)
+    def one(key: str | None, parts: list[pa.RecordBatch]) -> pa.Table:
+        ids, x = np.concatenate([p.column(1).to_numpy() for p in parts]), np.concatenate([rows_of(p) for p in parts])
         levels, scores, _ = local_hierarchy(x, ids, k_target, include_l0, tie, select, max_levels, None, exclusion)
-        parts = []
-        for level, q, ref in scores:
-            parts.append(pa.table({"level": np.full(len(ids), level, np.int32), "i": ids, "q": q, "ref": ref}))
-        for level, x_ in enumerate(levels):
-            parts.append(pa.table({"level": np.full(len(x_.members), level, np.int32), "i": x_.members, "nn": x_.nn, "d": x_.d, "k": x_.k, "to": x_.to, "p": x_.root}))
-        out = pa.concat_tables(parts, promote_options="default") if parts else pa.table({"level": pa.array([], pa.int32()), "i": pa.array([], pa.int64())})
-        types = {"level": pa.int32(), "i": pa.int64(), "q": pa.float64(), "ref": pa.int64(), "nn": pa.int64(), "d": pa.float64(), "k": pa.int64(), "to": pa.int64(), "p": pa.int64()}
-        columns = [out.column(c).cast(t) if c in out.column_names else pa.nulls(out.num_rows, t) for c, t in types.items()]
-        return pa.table([pa.array([key[0].as_py()] * out.num_rows, pa.string()), *columns], names=["series_id", *types])
+        found = [{"level": np.full(len(ids), level, np.int32), "i": ids, "q": q, "ref": ref} for level, q, ref in scores]
+        found += [{"level": np.full(len(v.members), level, np.int32), "i": v.members, "nn": v.nn, "d": v.d, "k": v.k, "to": v.to, "p": v.root} for level, v in enumerate(levels)]
+        tables = []
+        for f in found:
+            n = len(f["i"])
+            tables.append(pa.table([pa.array([key] * n, pa.string()) if c == "series_id" else pa.array(f[c], t) if c in f else pa.nulls(n, t) for c, t in types.items()], names=list(types)))
+        return pa.concat_tables(tables) if tables else pa.schema(list(types.items())).empty_table()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, held, out = None, [], []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            names = np.array(batch.column(0).to_pylist(), object)
+            edges = [0, *(np.flatnonzero(names[1:] != names[:-1]) + 1).tolist(), batch.num_rows]
+            for start, stop in zip(edges, edges[1:]):
+                if held and names[start] != key:
+                    out.append(one(key, held))
+                    held = []
+                    if sum(t.num_rows for t in out) > 50_000:
+                        yield from pa.concat_tables(out).combine_chunks().to_batches()
+                        out = []
+                key = names[start]
+                held.append(batch.slice(start, stop - start))
+        if held:
+            out.append(one(key, held))
+        if out:
+            yield from pa.concat_tables(out).combine_chunks().to_batches()
 
     schema = "series_id string, level int, i long, q double, ref long, nn long, d double, k long, to long, p long"
-    both = windows.select("series_id", "i", "x").groupBy("series_id").applyInArrow(run, schema)
+    dealt = windows.select("series_id", "i", "x").repartition("series_id").sortWithinPartitions("series_id", "i")
+    both = settle(dealt.mapInArrow(run, schema))
     return Hierarchy(both.where("q IS NOT NULL").select("series_id", "level", "i", "q", "ref"), both.where("nn IS NOT NULL").select("series_id", "level", "i", "nn", "d", "k", "to", "p"), {"strategy": "local"})
 
 
