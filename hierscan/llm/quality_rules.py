@@ -19,8 +19,8 @@ SYMBOLS = b"#*$%&|<>"
 LEAST_WORDS, MOST_REPEATED_PERCENT = 20, 30
 #: A document is rejected if its lines that pass hold less than this share of its word characters.
 LEAST_LEFT = 0.5
-#: A line of so many words needs sentence punctuation somewhere.
-LONG_LINE = 30
+#: A line of so many words needs sentence punctuation somewhere; shorter ones may be verse, lists or transcripts.
+LONG_LINE = 400
 BOILERPLATE = re.compile(
     rb"(?i)\b(lorem ipsum|javascript|cookie policy|accept (all )?cookies|all rights reserved|terms of (use|service)|privacy policy|"
     rb"skip to (main )?content|click here|sign up|log ?in|subscribe to|share (this|on)|read more|back to top)\b"
