@@ -30,7 +30,13 @@ PIECES_PER_BUCKET = 500_000
 
 
 #: Splits off a full stop or comma that ends a word in an ASCII or Latin-1 letter, as the tokenizer does itself.
-STOP = re.compile(rb"(?:(?<=[a-z])|(?<=\xc3[\x80-\x96\x98-\xb6\xb8-\xbf]))([.,])(?=[\x20\x09-\x0d]|$)")
+STOP = re.compile(rb"[.,](?:(?<=[a-z][.,])|(?<=\xc3[\x80-\x96\x98-\xb6\xb8-\xbf][.,]))(?=[\x20\x09-\x0d]|$)")
+
+
+#: Words of lower-case ASCII and Latin-1 letters: the tokenizer's normalizer leaves them alone and its pre-tokenizer takes them whole.
+PLAIN = re.compile(rb"(?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])+")
+#: How the byte-level step writes the bytes that aren't printable: by characters from 256 on, in their order.
+WRITTEN_AS = {b: 256 + k for k, b in enumerate(b for b in range(256) if not (33 <= b <= 126 or 161 <= b <= 172 or b >= 174))}
 
 
 class WordIds(dict):
@@ -42,7 +48,12 @@ class WordIds(dict):
         self.encoder = Tokenizer.from_file(path)
 
     def learn(self, words: list[bytes]) -> None:
-        """Encodes unknown words, many in one call, and deals out the ids by the words' places."""
+        """Encodes unknown words: plain ones by the tokenizer's model alone, others many in one call, their ids dealt out by the words' places."""
+        tokenize, plain = self.encoder.model.tokenize, [w for w in words if PLAIN.fullmatch(w)]
+        for w in plain:
+            ids = [x.id for x in tokenize(w.decode("latin-1").translate(WRITTEN_AS))]
+            self[w] = struct.pack(f"<{len(ids)}I", *ids)
+        words = [w for w in words if w not in self]
         for at in range(0, len(words), 4096):
             texts = [w.decode() for w in words[at : at + 4096]]
             ends = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1)
@@ -53,13 +64,13 @@ class WordIds(dict):
 
     def of(self, texts: list[bytes | None]) -> list[bytes]:
         """The ids of each text and the end id after them. Lower case and stops are taken off beforehand where no special token can be meant."""
-        split = [(STOP.sub(rb" \1", data.lower()) if b"<|" not in data else data).split() for data in (x or b"" for x in texts)]
+        split = [(STOP.sub(rb" \g<0>", data.lower()) if b"<|" not in data else data).split() for data in (x or b"" for x in texts)]
         words = set().union(*split)
         unknown = words.difference(self)
         if len(self) + len(unknown) > CACHED_WORDS:
             self.clear()
             unknown = words
-        self.learn(sorted(unknown))
+        self.learn(list(unknown))
         return [b"".join(map(self.__getitem__, x)) + struct.pack("<I", END_ID) for x in split]
 
 
