@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hierscan.llm.common import in_slices, settle, text_bytes
+from hierscan.llm.similar import similar
 
 SHINGLE, BITS, SEED = 3, 2, 42
 #: Links that one task reduces at once; more links are dealt over more tasks.
@@ -51,12 +52,12 @@ def simhash(data: bytes | None, size: int = SHINGLE, block: int = 1 << 14) -> in
     return sum(1 << k for k in np.flatnonzero(2 * ones > len(starts)).tolist())
 
 
-def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE) -> DataFrame:
     """doc_id and fp, the fingerprint as a signed long; null and wordless texts have 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in in_slices(batches):
-            found = [simhash(x) for x in text_bytes(batch, "text")]
+            found = [simhash(x, size) for x in text_bytes(batch, "text")]
             yield pa.record_batch({"doc_id": batch.column(0), "fp": pa.array([x - 2 * SIGN if x >= SIGN else x for x in found], pa.int64())})
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, fp long")
@@ -117,16 +118,20 @@ def components(pairs: DataFrame, links_per_task: int = LINKS_PER_TASK) -> DataFr
     return out
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Per document: doc_id, fp and component_id, the smallest doc_id that it reaches over links of at most two bits.
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE, similarity: float | None = None) -> DataFrame:
+    """Per document: doc_id, fp and component_id, the smallest doc_id that it reaches over links.
 
-    Null and wordless texts share fingerprint 0 and link like any other. Rows with a null id give a row with their
-    component's id, which is null only if no linked row has an id. Repeated rows each give a row. Columns of other names
-    don't matter. No rows in: no rows out.
+    Links join fingerprints at most two bits apart; if a similarity is given, texts whose sets of shingles have that
+    Jaccard similarity or more (see similar.py), and fp is a hash of the words. Null and wordless texts share one fp
+    and link like any other. Rows with a null id give a row with their component's id, which is null only if no linked
+    row has an id. Repeated rows each give a row. Columns of other names don't matter. No rows in: no rows out.
     """
-    docs = settle(fingerprints(docs, id_col, text_col))
+    if similarity is None:
+        docs = settle(fingerprints(docs, id_col, text_col, size))
+        labels = settle(components(links(docs.select("fp").distinct())))
+    else:
+        docs, labels = similar(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")), size, similarity, components)
     first = docs.groupBy("fp").agg(F.min("doc_id").alias("first"))
-    labels = settle(components(links(first.select("fp"))))
     linked = labels.join(first, labels.node == first.fp).select("node", "label", "first")
     smallest = linked.groupBy("label").agg(F.min("first").alias("least"))
     least = linked.join(smallest, "label").select(F.col("node").alias("fp"), "least")
@@ -134,9 +139,9 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return docs.join(groups, "fp").select("doc_id", "fp", "component_id")
 
 
-def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE, similarity: float | None = None) -> DataFrame:
     """The rows of docs whose id is their component's; of rows that repeat an id, one. Rows without an id go if a linked row has one."""
-    found = near_duplicates(docs, id_col, text_col)
+    found = near_duplicates(docs, id_col, text_col, size, similarity)
     kept = settle(found.where("doc_id <=> component_id").groupBy("doc_id").agg(F.count("*").alias("times")))
     out = docs.join(kept.select(F.col("doc_id").alias("_kept_id")), F.col(id_col).cast("long").eqNullSafe(F.col("_kept_id")), "left_semi")
     if kept.where("times > 1").isEmpty():

@@ -72,3 +72,45 @@ def test_odd_rows(odd, nothing):
 def test_repeated_rows_leave_one(spark):
     docs = spark.createDataFrame([(1, "a b c d"), (1, "a b c d"), (2, "other words here now")], "doc_id long, text string")
     assert sorted(r.doc_id for r in N.one_of_each(docs).collect()) == [1, 2]
+
+
+def test_similar_texts_are_linked_as_by_brute_force(spark):
+    rng, docs = random.Random(11), []
+    for _ in range(25):  # families of edited copies around the threshold, some far from each other but chained
+        text = [rng.choice("abcdefghijklmnopqrstuvwxyz") + str(rng.randrange(40)) for _ in range(rng.choice([3, 30, 90]))]
+        docs.append(text)
+        for _ in range(8):
+            text = list(rng.choice([text, docs[-1]]))
+            for _ in range(rng.randint(0, 3)):
+                text[rng.randrange(len(text))] = f"x{rng.randrange(9999)}"
+            docs.append(text)
+    common = ["one", "very", "common", "line", "of", "many", "words", "here"]
+    docs = [d + common * (k % 3 == 0) for k, d in enumerate(docs)]
+    sets = [{tuple(d[k : k + 5]) for k in range(max(1, len(d) - 4))} for d in docs]
+    up = list(range(len(docs)))
+    for a in range(len(docs)):
+        for b in range(a):
+            if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]) and up[a] != up[b]:
+                up = [min(up[a], up[b]) if x in (up[a], up[b]) else x for x in up]
+    frame = spark.createDataFrame([(k, " ".join(d)) for k, d in enumerate(docs)], "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in N.near_duplicates(frame, size=5, similarity=0.8).collect()}
+    assert got == dict(enumerate(up))
+    assert 25 < len(set(up)) < len(docs)
+    assert N.one_of_each(frame, size=5, similarity=0.8).count() == len(set(up))
+
+
+def test_pipeline_drops_texts_of_similarity_80(spark):
+    import corpus_pipeline
+
+    words = [f"w{k}" for k in range(100)]
+    edited = words[:40] + ["new"] + words[41:]  # J = 91 / 101
+    other = words[:20] + ["p"] + words[21:50] + ["q"] + words[51:80] + ["r"] + words[81:]  # J = 81 / 111
+    docs = spark.createDataFrame([(k, " ".join(w)) for k, w in enumerate([words, edited, other])], "doc_id long, text string")
+    assert sorted(r.doc_id for r in corpus_pipeline.without_copies(spark, docs, "").collect()) == [0, 2]
+
+
+def test_odd_rows_by_similarity(odd, nothing):
+    kept = N.one_of_each(odd, size=5, similarity=0.8)
+    assert kept.columns == odd.columns
+    assert sorted((r.doc_id for r in kept.collect()), key=str) == [1, 3, 6, 7, 8, None]
+    assert N.one_of_each(nothing, size=5, similarity=0.8).count() == 0
