@@ -16,11 +16,18 @@ from pyspark.sql import functions as F
 from hierscan.operators import kernel
 
 
-def events_stream(spark: SparkSession, sf_dir: str, files: int = 1) -> DataFrame:
-    """The events table as a stream with a proper event time."""
+def events_stream(spark: SparkSession, sf_dir: str, files: int | None = None) -> DataFrame:
+    """The events table as a stream with a proper event time.
+
+    All files come in one trigger, so that no row is late whatever the order of the files; `files` a trigger drop rows of
+    later files that are older than the watermark.
+    """
     path = f"{sf_dir}/events.parquet"
     schema = spark.read.parquet(path).schema
-    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(path if _is_folder(spark, path) else f"{sf_dir}/events*.parquet")
+    reader = spark.readStream.schema(schema)
+    if files:
+        reader = reader.option("maxFilesPerTrigger", files)
+    stream = reader.parquet(path if _is_folder(spark, path) else f"{sf_dir}/events*.parquet")
     return stream.withColumn("time", F.col("ts").cast("timestamp"))
 
 
