@@ -67,7 +67,7 @@ def neighbours(windows: DataFrame, exclusion: int) -> DataFrame:
 
 
 def discord(windows: DataFrame, exclusion: int) -> DataFrame:
-    """Distance to the nearest window that isn't a trivial match, more than `exclusion` places away."""
+    """Distance to the nearest window that isn't a trivial match, more than `exclusion` places away; above EXACT_WINDOWS windows it is approximate (pivots)."""
     return neighbours(windows, exclusion).select("series_id", "i", F.coalesce("d", F.lit(0.0)).alias("s"))
 
 
