@@ -68,6 +68,8 @@ def overlap_average(windows: DataFrame, points: DataFrame, m: int, value: str =
 
 def ensemble(z: DataFrame, starts: DataFrame, points: DataFrame, m: int, how: str = "mean") -> DataFrame:
     """Late fusion: a timeline for each level, standardised, then combined by mean or max."""
+    if how not in ("mean", "max"):
+        raise ValueError("how: mean or max")
     keyed = z.join(starts, ["series_id", "i"]).withColumn("series_id", F.concat_ws("\u0001", "series_id", "level"))
     levels = z.select("series_id", "level").distinct()
     grid = points.select("series_id", "t").join(F.broadcast(levels), "series_id").select(F.concat_ws("\u0001", "series_id", "level").alias("series_id"), "t")
