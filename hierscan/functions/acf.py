@@ -19,14 +19,26 @@ def acf(series: DataFrame, hi: int = HI) -> DataFrame:
 
 def acf_choice(series: DataFrame, lo: int = LO, hi: int = HI, default: int = DEFAULT) -> DataFrame:
     """One row: m."""
-    a = acf(series, hi)
+    return choice(acf(series, hi), lo, hi, default)
+
+
+def choice(a: DataFrame, lo: int = LO, hi: int = HI, default: int = DEFAULT) -> DataFrame:
+    """One row: m, from lag and r."""
     before, after = a.select((F.col("lag") + 1).alias("lag"), F.col("r").alias("p")), a.select((F.col("lag") - 1).alias("lag"), F.col("r").alias("n"))
     peaks = a.join(before, "lag").join(after, "lag").where((F.col("r") > F.col("p")) & (F.col("r") > F.col("n")) & F.col("lag").between(lo, hi))
     return peaks.agg(F.coalesce(F.min(F.struct((-F.round("r", 9)).alias("r"), "lag"))["lag"].cast("long"), F.lit(default).cast("long")).alias("m"))
 
 
+def acf_all(series: DataFrame, hi: int = HI) -> DataFrame:
+    """lag, r: the mean over all series (series_id, t, v) of their autocorrelations; a series counts 0 at lags as long as itself."""
+    stats = series.groupBy("series_id").agg(F.avg("v").alias("mu"), F.var_pop("v").alias("var"), F.count("*").alias("n"))
+    centred = series.join(stats, "series_id").select("series_id", "t", (F.col("v") - F.col("mu")).alias("c"), (F.col("var") * F.col("n")).alias("all"))
+    shifted = centred.select("series_id", F.explode(F.sequence(F.lit(0), F.lit(hi + 1))).alias("lag"), "t", F.col("c").alias("a")).select("series_id", "lag", (F.col("t") + F.col("lag")).alias("t"), "a")
+    r = F.when(F.first("all") > 0, F.sum(F.col("a") * F.col("c")) / F.first("all")).otherwise(0.0)
+    found = shifted.join(centred, ["series_id", "t"]).groupBy("series_id", "lag").agg(r.alias("r"))
+    return found.groupBy("lag").agg(F.sum("r").alias("r")).crossJoin(F.broadcast(stats.agg(F.count("*").alias("k")))).select("lag", (F.col("r") / F.col("k")).alias("r"))
+
+
 def acf_window(series: DataFrame, lo: int = LO, hi: int = HI, default: int = DEFAULT) -> int:
-    one = series.select("series_id").limit(1).collect()
-    if not one:
-        return default
-    return int(acf_choice(series.where(F.col("series_id") == one[0][0]), lo, hi, default).first()["m"])
+    """One length for a whole collection: the choice from the mean autocorrelation of all its series."""
+    return int(choice(acf_all(series, hi), lo, hi, default).first()["m"])

@@ -11,3 +11,14 @@ from hierscan.operators.hierarchy import build, per_series
 def test_unknown_ensemble_is_refused():
     with pytest.raises(ValueError):
         scoring.ensemble(None, None, None, 4, "moa")
+
+
+def waves(spark, periods, n=240):
+    rows = [(f"s{k}", t, round(100 * math.sin(2 * math.pi * t / p)) + 0.0) for k, p in enumerate(periods) for t in range(n)]
+    return spark.createDataFrame(rows, "series_id string, t long, v double").repartition(3, "t")
+
+
+def test_window_length_is_of_all_series(spark):
+    for periods in ((30, 12, 12, 12), (12, 12, 12, 30)):
+        assert acf_window(waves(spark, periods), hi=20) == 12
+    assert acf_window(waves(spark, (30,)).limit(0)) == 64
