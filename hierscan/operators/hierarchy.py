@@ -180,11 +180,16 @@ def finish(windows: DataFrame, refs: DataFrame, level: int, k_target: int, tie:
 
 
 def build(windows: DataFrame, nn: str = "auto", local: int = LOCAL_WINDOWS, **options) -> Hierarchy:
-    """Whole series in a task each where all are small and neighbours exact, else level by level, which takes a single series."""
+    """Small series whole in a task each, large ones one after the other level by level; a strategy by name takes a single series."""
     if nn == "auto":
-        most = windows.groupBy("series_id").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
-        if most <= local:
+        large = [r[0] for r in windows.groupBy("series_id").agg(F.count("*").alias("n")).where((F.col("n") > local) & F.col("series_id").isNotNull()).select("series_id").collect()]
+        if not large:
             return per_series(windows, **options)
+        small = windows.where(~F.coalesce(F.col("series_id").isin(large), F.lit(False)))
+        if not small.isEmpty() or len(large) > 1:
+            one_by_one = {x: level_by_level(windows.where(F.col("series_id") == x), nn, local=local, **options) for x in large}
+            parts = [per_series(small, **options), *one_by_one.values()]
+            return Hierarchy(_union([p.scores for p in parts]), _union([p.members for p in parts]), {"strategy": "mixed", "large": {x: p.stats for x, p in one_by_one.items()}})
     if windows.select("series_id").distinct().limit(2).count() > 1:
         raise ValueError("several series of which one is large: take them one by one")
     return level_by_level(windows, nn, local=local, **options)
