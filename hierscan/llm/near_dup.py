@@ -7,8 +7,9 @@ radius plus threshold (1 + 1) of each half, so a linked fingerprint meets the ot
 compared over all 64 bits. A half has at most 17 such anchors, so replication is bounded by 34 whatever the data.
 
 Only distinct fingerprints take part, so copies cost one row; a fingerprint has at most 2080 others within two bits, so
-links are bounded by the number of distinct fingerprints. Comparison is an equi-join on the anchor, which streams and
-which adaptive execution splits if one anchor is hot.
+links are bounded by the number of distinct fingerprints. Comparison is an equi-join on the anchor. Where very many
+fingerprints share a home, the other half is cut in three as well: it differs in two bits at most, so one piece is equal,
+and the comparison goes by anchor and piece.
 
 Components come from contraction rounds: each partition of the links is reduced to its trees, trees that share a member
 are linked by their roots, and the next round works on roots alone.
@@ -26,13 +27,16 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hierscan.llm.common import in_slices, settle, text_bytes
+from hierscan.llm.common import dealt_join, in_slices, settle, text_bytes
 from hierscan.llm.similar import similar
 
 SHINGLE, BITS, SEED = 3, 2, 42
 #: Links that one task reduces at once; more links are dealt over more tasks.
 LINKS_PER_TASK = 250_000
 SIGN = 1 << 63
+#: Fingerprints at one home from which the other half's pieces are taken too; most homes in the list of those. Pieces as (first bit, bits).
+FULL_HOME, FULL_HOMES = 2_000, 20_000
+PIECES = ((0, 11), (11, 11), (22, 10))
 
 
 def simhash(data: bytes | None, size: int = SHINGLE, block: int = 1 << 14) -> int:
@@ -75,11 +79,27 @@ def anchored(fps: DataFrame) -> tuple[DataFrame, DataFrame]:
     return homes, replicas
 
 
-def links(fps: DataFrame) -> DataFrame:
-    """Pairs u < v of distinct fingerprints with at most two differing bits, each once or twice."""
+def met(a: DataFrame, b: DataFrame, on: list[str]) -> DataFrame:
+    """Pairs u < v that share the columns `on` and differ in at most BITS bits."""
+    return a.join(b, on).where((F.col("u") < F.col("v")) & (F.bit_count(F.col("u").bitwiseXOR(F.col("v"))) <= BITS)).select("u", "v")
+
+
+def links(fps: DataFrame, full: int = FULL_HOME) -> DataFrame:
+    """Pairs u < v of distinct fingerprints with at most two differing bits, each once or more often."""
     homes, replicas = anchored(fps)
+    limit = max(full, -(-2 * fps.count() // FULL_HOMES))
+    busy = settle(homes.groupBy("anchor").agg(F.count("*").alias("n")).where(F.col("n") > limit).select("anchor"))  # at most FULL_HOMES
     a, b = homes.select("anchor", F.col("fp").alias("u")), replicas.select("anchor", F.col("fp").alias("v"))
-    return a.join(b, "anchor").where((F.col("u") < F.col("v")) & (F.bit_count(F.col("u").bitwiseXOR(F.col("v"))) <= BITS)).select("u", "v")
+    if busy.isEmpty():
+        return met(a, b, ["anchor"])
+
+    def pieces(side: DataFrame, fp: str) -> DataFrame:
+        other = F.when(F.col("anchor") >= F.lit(1 << 32), F.col(fp)).otherwise(F.shiftrightunsigned(fp, 32))
+        cut = (F.struct(F.lit(k).alias("piece"), F.shiftright(other, at).bitwiseAND(F.lit((1 << size) - 1)).alias("bits")) for k, (at, size) in enumerate(PIECES))
+        return side.join(F.broadcast(busy), "anchor", "left_semi").select("anchor", fp, F.inline(F.array(*cut)))
+
+    rest = (side.join(F.broadcast(busy), "anchor", "left_anti") for side in (a, b))
+    return met(*rest, ["anchor"]).unionByName(met(pieces(a, "u"), pieces(b, "v"), ["anchor", "piece", "bits"]))
 
 
 def roots_of(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -131,12 +151,12 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         labels = settle(components(links(docs.select("fp").distinct())))
     else:
         docs, labels = similar(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")), size, similarity, components)
-    first = docs.groupBy("fp").agg(F.min("doc_id").alias("first"))
+    first = docs.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count("*").alias("n"))
     linked = labels.join(first, labels.node == first.fp).select("node", "label", "first")
     smallest = linked.groupBy("label").agg(F.min("first").alias("least"))
     least = linked.join(smallest, "label").select(F.col("node").alias("fp"), "least")
-    groups = first.join(least, "fp", "left").select("fp", F.coalesce("least", "first").alias("component_id"))
-    return docs.join(groups, "fp").select("doc_id", "fp", "component_id")
+    groups = settle(first.join(least, "fp", "left").select("fp", F.coalesce("least", "first").alias("component_id"), "n"))
+    return dealt_join(docs.select("doc_id", "fp"), groups, "fp", "n", F.xxhash64("doc_id"), docs.count()).select("doc_id", "fp", "component_id")
 
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE, similarity: float | None = None) -> DataFrame:

@@ -1,11 +1,14 @@
 """Pairs of texts by the exact Jaccard similarity of their word shingles, as far as components need them.
 
 Shingles have one global order, rarer ones first. Two sets of similarity t or more share a shingle among the first
-n - ceil(t n) + 1 of each, so texts that never meet there needn't be compared. The order is made from a sample's counts;
-any order is right, a good one keeps common passages out of those first shingles.
+n - ceil(t n) + 1 of each, so texts that never meet there needn't be compared. The order comes from the counts of all
+texts' shingles, kept in a fixed number of counters; any order is right, a good one keeps common passages out of those
+first shingles.
 
 Not all pairs of a large group are compared: first each text with one leader of each shingle that it shares, then, of
 pairs that meet, only those that the links found so far don't connect. So the components are those of all pairs.
+
+Postings of a shingle carry their number c, by which those of a common one are dealt over several tasks in every join.
 """
 
 from __future__ import annotations
@@ -20,10 +23,10 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from hierscan.llm.common import in_slices, settle, text_bytes
+from hierscan.llm.common import HOT_KEYS, ROWS_PER_KEY, in_slices, settle, text_bytes
 
-#: Texts from which shingle counts are taken, and counters.
-SAMPLE, COUNTERS, SEED = 50_000, 1 << 20, 42
+#: Counters of shingles; texts in a list that one row holds.
+COUNTERS, SEED, LIST = 1 << 20, 42, 1_000
 EPS = 1e-9
 
 
@@ -43,18 +46,17 @@ def shingles(data: bytes | None, size: int) -> tuple[int, np.ndarray]:
 
 
 def rarity(docs: DataFrame, size: int) -> np.ndarray:
-    """Counts of shingles by counter, from a sample of the texts; docs: text."""
+    """In how many texts there are shingles of each counter; docs: text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(COUNTERS, np.int64)
         for batch in in_slices(batches):
-            for x in text_bytes(batch, "text"):
-                total[(shingles(x, size)[1] % COUNTERS).astype(np.int64)] += 1
+            held = [shingles(x, size)[1] for x in text_bytes(batch, "text")]
+            total += np.bincount((np.concatenate(held) % COUNTERS).astype(np.int64), minlength=COUNTERS)
         at = np.flatnonzero(total)
         yield pa.record_batch({"at": at, "n": total[at]})
 
-    some = docs.select("text").sample(min(1.0, SAMPLE / max(1, docs.count())), SEED)
-    rows = some.mapInArrow(run, "at long, n long").groupBy("at").agg(F.sum("n").alias("n")).toArrow()
+    rows = docs.select("text").mapInArrow(run, "at long, n long").groupBy("at").agg(F.sum("n").alias("n")).toArrow()
     out = np.zeros(COUNTERS, np.int64)
     out[rows.column("at").to_numpy()] = rows.column("n").to_numpy()
     return out
@@ -110,21 +112,27 @@ def similar(docs: DataFrame, size: int, t: float, components) -> tuple[DataFrame
     docs = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("raw", F.xxhash64("text"))
     found = settle(prefixes(docs, rarity(docs, size), size, t))
     firsts = settle(found.groupBy("fp").agg(F.min("raw").alias("raw")))
-    chosen = found.select("fp", "raw", "n", "prefix").join(firsts, ["fp", "raw"], "left_semi")
-    distinct = chosen.groupBy("fp").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"))
+    distinct = found.groupBy("fp").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"))  # equal words have equal shingles
     postings = distinct.select("fp", "n", F.posexplode("prefix").alias("at", "s"))
-    several = postings.groupBy("s").agg(F.count("*").alias("c")).where("c > 1").select("s")
-    postings = settle(postings.join(several, "s", "left_semi").select("s", "fp", "n", "at"))
+    several = settle(postings.groupBy("s").agg(F.count("*").alias("c")).where("c > 1"))
+    limit = max(ROWS_PER_KEY, -(-several.count() // HOT_KEYS))
+    parts = F.when(F.col("c") > limit, F.ceil(F.col("c") / limit).cast("int")).otherwise(1)
+    deal = F.sequence(F.lit(0), parts - 1)
+    hot = several.where(F.col("c") > limit).select("s", parts.alias("parts"))  # broadcast: the limit rises with the number of shingles
+    dealt = postings.join(F.broadcast(hot), "s", "left").withColumn("part", F.coalesce(F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int"), F.lit(0))).drop("parts")
+    postings = settle(dealt.join(several.withColumn("part", F.explode(deal)), ["s", "part"]).select("s", "part", "c", "fp", "n", "at"))
 
     entry = F.struct("fp", "n", "at")
-    leaders = postings.groupBy("s").agg(F.min(entry).alias("a"))
-    stars = settle(in_order(postings.select("s", entry.alias("b")).join(leaders, "s").where((F.col("a.fp") != F.col("b.fp")) & within_reach("a", "b", t))))
+    leaders = postings.groupBy("s", "c").agg(F.min(entry).alias("a")).withColumn("part", F.explode(deal)).drop("c")
+    stars = settle(in_order(postings.select("s", "part", entry.alias("b")).join(leaders, ["s", "part"]).where((F.col("a.fp") != F.col("b.fp")) & within_reach("a", "b", t))))
     links = settle(verified(stars, docs, firsts, size, t))
     labels = settle(components(links))
 
-    marked = postings.join(labels, postings.fp == labels.node, "left").select("s", "fp", "n", "at", F.coalesce("label", "fp").alias("label"))
-    mixed = marked.groupBy("s").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("s")
-    lists = settle(marked.join(mixed, "s", "left_semi").groupBy("s", "label").agg(F.collect_list(entry).alias("held")))
+    marked = postings.join(labels, postings.fp == labels.node, "left").select("s", "part", "c", "fp", "n", "at", F.coalesce("label", "fp").alias("label"))
+    mixed = marked.groupBy("s", "c").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").withColumn("part", F.explode(deal)).select("s", "part")
+    few = F.pmod(F.xxhash64("fp", F.lit(1)), F.ceil(F.least(F.col("c"), F.lit(limit)) / LIST))  # a part has about `limit` postings at most
+    lists = marked.join(mixed, ["s", "part"], "left_semi").groupBy("s", "part", few.alias("few"), "label").agg(F.collect_list(entry).alias("held"))
+    lists = settle(lists)
     left, right = lists.select("s", F.col("label").alias("l"), F.col("held").alias("x")), lists.select("s", F.col("label").alias("r"), F.col("held").alias("y"))
     apart = left.join(right, "s").where("l < r").select(F.explode("x").alias("a"), "y").select("a", F.explode("y").alias("b"))
     rest = settle(in_order(apart.where(within_reach("a", "b", t))).join(stars, ["u", "v"], "left_anti"))

@@ -42,6 +42,37 @@ def test_links_are_complete(spark):
     assert got == want and len(want) > 100
 
 
+def test_busy_homes_lose_no_link(spark):
+    rng = random.Random(8)
+    values = {(0xABCD1234 << 32) | rng.getrandbits(8) * 0x01010101 & 0xFFFFFFFF for _ in range(60)}  # many that share a half
+    values |= {v ^ (1 << rng.randrange(32)) ^ (1 << rng.randrange(64)) for v in list(values)} | {rng.getrandbits(64) for _ in range(40)}
+    signed = sorted(v - 2**64 if v >= 2**63 else v for v in values)
+    frame = spark.createDataFrame([(v,) for v in signed], "fp long")
+    want = {(a, b) for k, a in enumerate(signed) for b in signed[k + 1 :] if ((a ^ b) % 2**64).bit_count() <= 2}
+    for full in (3, 2_000):
+        assert {(r.u, r.v) for r in N.links(frame, full).collect()} == want
+
+
+def test_hot_keys_are_dealt(spark, monkeypatch):
+    from hierscan.llm import common
+
+    monkeypatch.setattr(common, "ROWS_PER_KEY", 10)
+    rows = spark.range(500).selectExpr("id AS doc_id", "IF(id % 3 = 0, 7L, id) AS fp")
+    groups = rows.groupBy("fp").agg(F.count("*").alias("n"), F.min("doc_id").alias("least")).where("fp <> 4")
+    got = common.dealt_join(rows, groups, "fp", "n", F.xxhash64("doc_id"), 500)
+    assert sorted(map(tuple, got.select("doc_id", "least").collect())) == [(k, 0 if k % 3 == 0 or k == 7 else None if k == 4 else k) for k in range(500)]
+
+
+def test_slices_keep_long_texts_apart():
+    import pyarrow as pa
+
+    from hierscan.llm.common import in_slices
+
+    batch = pa.record_batch({"text": pa.array(["a" * n for n in (5, 5, 100, 1, 1, 1, 40)] + [None])})
+    assert [x.num_rows for x in in_slices([batch], 3, 50)] == [2, 1, 3, 2]
+    assert [x.num_rows for x in in_slices([batch])] == [8]
+
+
 def test_components_in_rounds(spark):
     pairs = [(k, k + 1) for k in range(200) if k % 50 != 49] + [(1000, 1003), (1001, 1003)]
     frame = spark.createDataFrame(pairs, "u long, v long")
