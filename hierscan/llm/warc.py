@@ -5,9 +5,14 @@ columns are pushed into the reader, which parses a record's header first and, if
 isn't, goes on to the next one without decoding the payload: by a seek in plain files, by inflating into nothing in
 compressed ones.
 
-Writing: each task writes one file per FILE_BYTES under a temporary name; the commit renames the files of the tasks that
-counted, so retries and lost executors leave no records behind. A file begins with a warcinfo record. With gzip, each
-record is a member of its own.
+Writing: each task writes one file per FILE_BYTES under a name that the reader never takes; the commit renames the files
+of the tasks that counted, so the files of retries, speculative tasks and lost executors are never read. A task that
+fails by itself takes its files away. A file begins with a warcinfo record. With gzip, each record is a member of its own.
+
+Header names are taken in any case. A file that ends within a record or a gzip member is an error.
+
+Load anew for each query (`archives`): Spark 4.1 keeps the filters that one query pushed with the loaded frame, and a later
+query of the same frame that pushes none would miss the other records.
 """
 
 from __future__ import annotations
@@ -28,7 +33,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceArrowWriter, DataSourceReader, EqualTo, Filter, In, InputPartition, IsNotNull, StringStartsWith, WriterCommitMessage
 from pyspark.sql.types import StructType
 
-from hierscan.llm.common import settle, table
+from hierscan.llm.common import dealt_join, settle, table
 
 #: Fixed values of the format.
 VERSION, CRLF = b"WARC/1.1", b"\r\n"
@@ -38,11 +43,13 @@ PAGE, REFERS_TO_PAGE = "X-Page-ID", "X-Refers-To-Page"
 FILE_BYTES, PARTITION_BYTES = 256 << 20, 64 << 20
 #: Rows and payload bytes after which the reader hands on a batch.
 BATCH_ROWS, BATCH_BYTES = 512, 16 << 20
-#: At most so many groups of equal payloads are broadcast; more are joined by shuffle.
+#: At most so many groups of equal payloads are broadcast; more are joined by shuffle, the pages of a common payload dealt over several tasks.
 BROADCAST_GROUPS = 200_000
 
 WRITTEN = "page_id long, url string, payload binary, record_type string, payload_digest string, refers_to long"
 READ = "record_type string, record_id string, target_uri string, warc_date string, payload_digest string, refers_to string, content_length long, headers map<string,string>, payload_bytes long, payload_ok boolean, payload binary"
+#: The spelling in which header names are handed on; others stay as they stand.
+SPELLED = {n.lower(): n for n in ("WARC-Type", "WARC-Record-ID", "WARC-Date", "WARC-Target-URI", "WARC-Payload-Digest", "WARC-Block-Digest", "WARC-Refers-To", "WARC-Profile", "Content-Type", "Content-Length", PAGE, REFERS_TO_PAGE)}
 #: Columns on which filters are pushed down, and the headers that they come from.
 HEADER_OF = {"record_type": "WARC-Type", "record_id": "WARC-Record-ID", "target_uri": "WARC-Target-URI", "warc_date": "WARC-Date", "refers_to": "WARC-Refers-To"}
 
@@ -84,7 +91,7 @@ class Inflated(io.RawIOBase):
     """A stream of gzip members, one after the other, inflated piece by piece."""
 
     def __init__(self, raw) -> None:
-        self.raw, self.rest, self.inflate, self.ready = raw, b"", zlib.decompressobj(31), b""
+        self.raw, self.rest, self.inflate, self.ready, self.within = raw, b"", zlib.decompressobj(31), b"", False
 
     def readable(self) -> bool:
         return True
@@ -92,11 +99,14 @@ class Inflated(io.RawIOBase):
     def readinto(self, into) -> int:
         while not self.ready:
             if self.inflate.eof:
-                self.rest, self.inflate = self.inflate.unused_data or self.rest, zlib.decompressobj(31)
+                self.rest, self.inflate, self.within = self.inflate.unused_data or self.rest, zlib.decompressobj(31), False
             if not self.rest and not (got := self.raw.read(1 << 18)):
+                if self.within:
+                    raise ValueError("the file ends within a gzip member")
                 return 0
             elif not self.rest:
                 self.rest = got
+            self.within = True
             self.ready = self.inflate.decompress(self.rest, 1 << 20)
             self.rest = self.inflate.unconsumed_tail if not self.inflate.eof else self.inflate.unused_data
         n = min(len(into), len(self.ready))
@@ -108,7 +118,7 @@ class Records:
     """Headers of an archive file in turn; the payload of the current record is read or skipped, as its user likes."""
 
     def __init__(self, raw, gz: bool) -> None:
-        self.seekable = not gz
+        self.seekable, self.size = not gz, None if gz else raw.size()
         self.stream = io.BufferedReader(Inflated(raw) if gz else raw, 1 << 18)
         self.left = 0
 
@@ -130,16 +140,19 @@ class Records:
                     headers[last] += " " + text.strip()
                 else:
                     last, _, value = text.partition(":")
+                    last = SPELLED.get(last.strip().lower(), last)
                     headers[last] = value.strip()
             self.left = int(headers.get("Content-Length", 0))
             yield headers
 
     def skip(self) -> None:
-        if self.left and self.seekable:
-            self.stream.seek(self.left, io.SEEK_CUR)
+        if self.left and self.seekable and self.stream.seek(self.left, io.SEEK_CUR) > self.size:
+            raise ValueError("the file ends within a record")
         while self.left and not self.seekable:
             got = len(self.stream.read(min(self.left, 1 << 20)))
-            self.left = self.left - got if got else 0
+            if not got:
+                raise ValueError("the file ends within a record")
+            self.left -= got
         self.left = 0
 
     def http_header(self) -> tuple[int | None, int]:
@@ -156,7 +169,10 @@ class Records:
         return length, self.left
 
     def payload(self) -> bytes:
-        data, self.left = self.stream.read(self.left), 0
+        data = self.stream.read(self.left)
+        if len(data) < self.left:
+            raise ValueError("the file ends within a record")
+        self.left = 0
         return data
 
 
@@ -199,7 +215,9 @@ class WarcReader(DataSourceReader):
         info = where.get_file_info(path)
         found = [info] if info.type == pyarrow.fs.FileType.File else where.get_file_info(pyarrow.fs.FileSelector(path, recursive=True))
         groups, size = [[]], 0
-        for f in sorted((f for f in found if f.type == pyarrow.fs.FileType.File and re.search(r"\.warc(\.gz)?$", f.base_name)), key=lambda f: f.path):
+        root = len(info.path) if info.type == pyarrow.fs.FileType.Directory else 0
+        hidden = lambda f: any(x.startswith(("_", ".")) for x in f.path[root:].split("/") if x) if root else False
+        for f in sorted((f for f in found if f.type == pyarrow.fs.FileType.File and re.search(r"\.warc(\.gz)?$", f.base_name) and not hidden(f)), key=lambda f: f.path):
             if groups[-1] and size + f.size > self.bytes:
                 groups.append([])
                 size = 0
@@ -267,25 +285,39 @@ class WarcWriter(DataSourceArrowWriter):
         where.create_dir(path, recursive=True)
         files: list[tuple[str, str]] = []
         out, size = None, 0
-        for batch in iterator:
-            at = {n: batch.schema.get_field_index(n) for n in batch.schema.names}
-            for k in range(0, batch.num_rows, 256):
-                part = batch.slice(k, 256)
-                columns = [part.column(at[x.split()[0]]).to_pylist() for x in WRITTEN.split(", ")]
-                for page_id, url, payload, kind, digest, refers_to in zip(*columns):
-                    if out is None or size >= self.bytes:
-                        if out is not None:
-                            out.close()
-                        name = f"part-{uuid.uuid4().hex}.warc" + ".gz" * self.gz
-                        files.append((f"{path}/_writing-{name}", f"{path}/{name}"))
-                        out, size = where.open_output_stream(files[-1][0], compression=None), 0
-                        size += out.write(self.packed(info_record(self.date, name)))
-                    payload = payload or b""
-                    size += out.write(self.packed(page_record(page_id, url, payload, kind, digest or base32_sha1(payload), refers_to, self.date))) or 0
-        if out is not None:
-            out.close()
+        try:
+            for batch in iterator:
+                at = {n: batch.schema.get_field_index(n) for n in batch.schema.names}
+                for k in range(0, batch.num_rows, 256):
+                    part = batch.slice(k, 256)
+                    columns = [part.column(at[x.split()[0]]).to_pylist() for x in WRITTEN.split(", ")]
+                    for page_id, url, payload, kind, digest, refers_to in zip(*columns):
+                        if out is None or size >= self.bytes:
+                            if out is not None:
+                                out.close()
+                            name = f"part-{uuid.uuid4().hex}.warc" + ".gz" * self.gz
+                            files.append((f"{path}/_{name}.unfinished", f"{path}/{name}"))
+                            out, size = where.open_output_stream(files[-1][0], compression=None), 0
+                            size += out.write(self.packed(info_record(self.date, name)))
+                        payload = payload or b""
+                        size += out.write(self.packed(page_record(page_id, url, payload, kind, digest or base32_sha1(payload), refers_to, self.date))) or 0
+            if out is not None:
+                out.close()
+        except BaseException:
+            if out is not None:
+                out.close()
+            self.take_away(files)
+            raise
         return Written(tuple(files))
 
+    def take_away(self, files: Iterable[tuple[str, str]]) -> None:
+        import pyarrow.fs
+
+        where, _ = pyarrow.fs.FileSystem.from_uri(self.path)
+        for a, _ in files:
+            if where.get_file_info(a).type == pyarrow.fs.FileType.File:
+                where.delete_file(a)
+
     def packed(self, record: bytes) -> bytes:
         if not self.gz:
             return record
@@ -304,11 +336,8 @@ class WarcWriter(DataSourceArrowWriter):
             where.move(a, b)
 
     def abort(self, messages: list[WriterCommitMessage | None]) -> None:
-        where, _ = pyarrow.fs.FileSystem.from_uri(self.path)
         for m in messages:
-            for a, _ in m.files if m else ():
-                if where.get_file_info(a).type == pyarrow.fs.FileType.File:
-                    where.delete_file(a)
+            self.take_away(m.files if m else ())
 
 
 class WarcSource(DataSource):
@@ -335,6 +364,11 @@ def register(spark: SparkSession) -> None:
     spark.dataSource.register(WarcSource)
 
 
+def archives(spark: SparkSession, path: str, **options: str) -> DataFrame:
+    """The records of the archives under a path, freshly loaded."""
+    return spark.read.format("warc").options(**options).load(path)
+
+
 def records_of_pages(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html", least_bytes: int = 0) -> DataFrame:
     """What the writer takes, a row per page. Of equal payloads of at least least_bytes, those with the smallest id are responses and the others revisit it.
 
@@ -344,10 +378,14 @@ def records_of_pages(pages: DataFrame, id_col: str = "page_id", url_col: str = "
     payload = F.coalesce(F.col(payload_col).cast("string").cast("binary"), F.lit(b""))
     own = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), payload.alias("payload")).withColumn("hex", F.sha1("payload"))
     digests = own.where(F.length("payload") >= least_bytes).select("page_id", "hex")
-    groups = settle(digests.groupBy("hex").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select("hex", "first"))
-    groups = F.broadcast(groups) if groups.count() <= BROADCAST_GROUPS else groups
+    groups = settle(digests.groupBy("hex").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select("hex", "first", "n"))
+    sizes = groups.agg(F.count("*"), F.coalesce(F.sum("n"), F.lit(0))).first()
+    if sizes[0] <= BROADCAST_GROUPS:
+        found = own.join(F.broadcast(groups.drop("n")), "hex", "left")
+    else:
+        found = dealt_join(own, groups, "hex", "n", F.xxhash64("page_id", "url"), sizes[1])
     revisits = F.col("first").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("first"))
-    return own.join(groups, "hex", "left").select(
+    return found.select(
         "page_id", "url", "payload",
         F.when(revisits, "revisit").otherwise("response").alias("record_type"), F.lit(None).cast("string").alias("payload_digest"), F.when(revisits, F.col("first")).alias("refers_to"),
     )
@@ -358,9 +396,9 @@ def op2_warc_archive(spark, sf_dir):
     records = records_of_pages(table(spark, sf_dir, "pages"))
     path = f"{spark.sparkContext.getCheckpointDir()}/warc-{uuid.uuid4().hex}"
     records.write.format("warc").mode("append").option("path", path).save()
-    read = spark.read.format("warc").option("payload", "verify").load(path).where(F.col("record_type").isin("response", "revisit"))
+    read = archives(spark, path, payload="verify").where(F.col("record_type").isin("response", "revisit"))
     return read.select(
-        F.col("headers")[PAGE].cast("long").alias("page_id"), "payload_bytes", "payload_digest", "record_type", F.col("headers")[REFERS_TO_PAGE].cast("long").alias("refers_to")
+        F.col("headers")[PAGE].cast("long").alias("page_id"), "payload_bytes", "payload_digest", "record_type", F.col("headers")[REFERS_TO_PAGE].cast("long").alias("refers_to"), "payload_ok"
     )
 
 
@@ -372,6 +410,7 @@ WITH p AS (SELECT page_id, coalesce(html, '') AS html, row_number() OVER () AS r
      f AS (SELECT html, min(page_id) AS first FROM p GROUP BY html)
 SELECT page_id, CAST(strlen(html) AS BIGINT) AS payload_bytes, payload_digest,
        CASE WHEN first IS NULL OR page_id IS NOT DISTINCT FROM first THEN 'response' ELSE 'revisit' END AS record_type,
-       CASE WHEN first IS NULL OR page_id IS NOT DISTINCT FROM first THEN NULL ELSE first END AS refers_to
+       CASE WHEN first IS NULL OR page_id IS NOT DISTINCT FROM first THEN NULL ELSE first END AS refers_to,
+       CASE WHEN first IS NULL OR page_id IS NOT DISTINCT FROM first THEN true END AS payload_ok
 FROM p JOIN d USING (r) JOIN f USING (html)
 """
