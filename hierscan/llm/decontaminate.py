@@ -12,6 +12,9 @@ the documents pass from block to block and carry the spans found so far, so the
 from __future__ import annotations
 
 import hashlib
+import sys
+import types
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -55,7 +58,7 @@ class Searcher:
             at += 1
 
 
-def searchers(block: list[tuple[str, list[bytes]]], window: int) -> list[Searcher]:
+def searchers(block: list[tuple[str | None, list[bytes]]], window: int) -> list[Searcher]:
     by_length: dict[int, dict[tuple[bytes, ...], set[str]]] = {}
     for item, words in block:
         size = min(window, len(words))
@@ -64,10 +67,18 @@ def searchers(block: list[tuple[str, list[bytes]]], window: int) -> list[Searche
     return [Searcher(x) for _, x in sorted(by_length.items())]
 
 
+def held_searchers(name: str, block: list[tuple[str | None, list[bytes]]], window: int) -> list[Searcher]:
+    """The searchers of a block, made once in a Python process; the next block's take their place."""
+    held = sys.modules.setdefault("_hierscan_searchers", types.ModuleType("_hierscan_searchers"))
+    if getattr(held, "name", None) != name:
+        held.name, held.made = name, searchers(block, window)
+    return held.made
+
+
 def blocks(benchmark: DataFrame, id_col: str, text_col: str, window: int, most: int) -> Iterator[list[tuple[str, list[bytes]]]]:
     """Items as (id, words) in blocks of at most `most` windows; a longer item is cut into stretches that overlap by window - 1 words."""
     block, n = [], 0
-    for row in benchmark.select(F.col(id_col).cast("string"), F.col(text_col).cast("string")).where(F.col(text_col).isNotNull() & F.col(id_col).isNotNull()).toLocalIterator():
+    for row in benchmark.select(F.col(id_col).cast("string"), F.col(text_col).cast("string")).where(F.col(text_col).isNotNull()).toLocalIterator():
         words, at = alnum_words(row[1].encode()), 0
         while at < len(words):
             size = most - n + window - 1
@@ -96,22 +107,24 @@ def find(words: list[bytes], by_length: list[Searcher]) -> tuple[list[tuple[int,
         for start, ids in s.occurrences(words):
             spans.append((start, start + s.m))
             items |= ids
-    return spans, items
+    return spans, items - {None}
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = WINDOW, windows_per_block: int = WINDOWS_PER_BLOCK) -> DataFrame:
     """Per document: doc_id, n_words, n_hit, n_items, items_sha256, contaminated, and the hit spans as `spans` (start, end in words).
 
-    Null texts have no words. Items with a null id or text, or without a word, have no windows. Rows with a null or
-    repeated id give a row each. An empty benchmark leaves every document clean; items_sha256 is then that of "".
+    Null texts have no words. Items with a null text, or without a word, have no windows; those of an item without an id
+    are hit like any others, but it is not counted or named. Rows with a null or repeated id give a row each. An empty benchmark leaves every document clean; items_sha256 is then that of "".
     """
     state = "doc_id long, text string, spans array<struct<start:int,end:int>>, items array<string>"
     out = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     span_type = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
 
     def search(held, first: bool):
+        name = uuid.uuid4().hex
+
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            by_length = searchers(held.value, window)
+            by_length = held_searchers(name, held.value, window)
             for batch in in_slices(batches):
                 spans, items = [], []
                 old = [[], []] if first else [batch.column(2).to_pylist(), batch.column(3).to_pylist()]
@@ -125,8 +138,10 @@ def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
         return run
 
     def close(held, first: bool):
+        name = uuid.uuid4().hex
+
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            by_length = searchers(held.value, window)
+            by_length = held_searchers(name, held.value, window)
             for batch in in_slices(batches):
                 rows = []
                 old = [[], []] if first else [batch.column(2).to_pylist(), batch.column(3).to_pylist()]
@@ -157,8 +172,10 @@ def decontaminated(docs: DataFrame, benchmark: DataFrame, text_col: str = "text"
     """The rows of docs, all columns, in which no window of the benchmark occurs; null texts stay."""
 
     def clean(held):
+        name = uuid.uuid4().hex
+
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            by_length = searchers(held.value, window)
+            by_length = held_searchers(name, held.value, window)
             for batch in in_slices(batches):
                 words = map(alnum_words, (x or b"" for x in text_bytes(batch, text_col)))
                 yield batch.filter(pa.array([not any(True for s in by_length for _ in s.occurrences(w)) for w in words], pa.bool_()))
@@ -181,7 +198,7 @@ def _words(column: str) -> str:
 
 
 OP3_SQL = f"""
-WITH item AS (SELECT CAST(item_id AS VARCHAR) AS item_id, {_words('text')} AS w FROM benchmark WHERE item_id IS NOT NULL),
+WITH item AS (SELECT CAST(item_id AS VARCHAR) AS item_id, {_words('text')} AS w FROM benchmark),
      doc AS (SELECT doc_id, {_words('text')} AS w, row_number() OVER () AS r FROM documents),
      pattern AS (SELECT DISTINCT item_id, size, array_to_string(w[p:p + size - 1], ' ') AS s
                  FROM (SELECT item_id, w, least({WINDOW}, len(w)) AS size, unnest(range(1, len(w) - least({WINDOW}, len(w)) + 2)) AS p FROM item WHERE len(w) > 0)),
@@ -189,7 +206,7 @@ WITH item AS (SELECT CAST(item_id AS VARCHAR) AS item_id, {_words('text')} AS w
               FROM (SELECT r, w, size, unnest(range(1, len(w) - size + 2)) AS p FROM doc, (SELECT DISTINCT size FROM pattern))),
      hit AS (SELECT r, spot.size, p, item_id FROM spot JOIN pattern ON spot.size = pattern.size AND spot.s = pattern.s),
      n AS (SELECT r, count(DISTINCT x) AS n_hit FROM (SELECT DISTINCT r, unnest(range(p, p + size)) AS x FROM hit) GROUP BY r),
-     i AS (SELECT r, count(*) AS n_items, string_agg(item_id, ',' ORDER BY item_id) AS ids FROM (SELECT DISTINCT r, item_id FROM hit) GROUP BY r)
+     i AS (SELECT r, count(item_id) AS n_items, string_agg(item_id, ',' ORDER BY item_id) AS ids FROM (SELECT DISTINCT r, item_id FROM hit) GROUP BY r)
 SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS BIGINT) AS n_hit, CAST(coalesce(n_items, 0) AS BIGINT) AS n_items,
        sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
 FROM doc LEFT JOIN n USING (r) LEFT JOIN i USING (r)

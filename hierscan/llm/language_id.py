@@ -111,18 +111,19 @@ def follow_the_leader(rows: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray,
     return out[:-1], out[-1]
 
 
-def fit_counts(found: list[np.ndarray], langs: list[str]) -> LanguageModel:
-    """Fits on the n-gram counts of whole texts; every fifth of them calibrates the temperature."""
+def fit_counts(found: list[tuple[np.ndarray, np.ndarray]], langs: list[str]) -> LanguageModel:
+    """Fits on the n-gram counts (places, counts) of whole texts; every fifth of them calibrates the temperature."""
     languages = tuple(sorted(set(langs)))
-    df = sum(((c > 0).astype(np.int64) for c in found), np.zeros(DIMENSIONS, np.int64))
+    df = np.zeros(DIMENSIONS, np.int64)
+    for at, _ in found:
+        df[at] += 1
     idf = np.log((1 + len(found)) / (1 + df)) + 1
     empty = LanguageModel(languages, idf, np.zeros((DIMENSIONS, len(languages))), np.zeros(len(languages)), 1.0)
     if len(languages) < 2:
         return empty
     rows = []
-    for c in found:
-        at = np.flatnonzero(c)
-        x = np.log1p(c[at]) * idf[at]
+    for at, n in found:
+        x = np.log1p(n) * idf[at]
         rows.append((at, x / max(1e-12, float(np.sqrt(x @ x)))))
     y = np.array([languages.index(x) for x in langs])
     held = np.arange(len(rows)) % 5 == 4
@@ -139,23 +140,18 @@ def fit_counts(found: list[np.ndarray], langs: list[str]) -> LanguageModel:
 
 
 def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", folds: int = 4, held: int = 2, rows: int = FIT_ROWS) -> LanguageModel:
-    """Learns from at most `rows` documents of each language outside the held-out fold, those of least hash. Texts without a letter don't count.
+    """Learns from at most `rows` documents of each language outside the held-out fold, those of least hash, one row an id. Texts without a letter don't count.
 
-    Only the n-gram counts of the whole texts come to the driver, at most DIMENSIONS for each document.
+    Only the n-gram counts of the whole texts come to the driver, those above 0.
     """
     from pyspark.sql import Window
 
     ids = docs.select(F.col(id_col).cast("long").alias("fit_id"), F.col(lang_col).cast("string").alias("fit_lang")).where(F.col("fit_lang").isNotNull() & (remainder(F.col(id_col), folds) != held))
     order = F.xxhash64("fit_id")
     # A range of hashes that holds some more than `rows` of each language stands for a sort of all documents.
-    sizes = {r["fit_lang"]: r["n"] for r in ids.groupBy("fit_lang").agg(F.count("*").alias("n")).collect()}
-    if not sizes:
-        return fit_counts([], [])
-    near = F.lit(False)
-    for lang, n in sizes.items():
-        share = min(1.0, 2.0 * rows / n + 50.0 / n)
-        near = near | ((F.col("fit_lang") == lang) & (F.abs(order / F.lit(2.0**63)) <= share))
-    few = ids.where(near).withColumn("k", F.row_number().over(Window.partitionBy("fit_lang").orderBy(order, "fit_id"))).where(F.col("k") <= rows).select("fit_id", "fit_lang").distinct()
+    shares = ids.groupBy("fit_lang").agg(F.least(F.lit(1.0), (2.0 * rows + 50.0) / F.count("*")).alias("share"))
+    near = ids.join(shares, "fit_lang").where(F.abs(order / F.lit(2.0**63)) <= F.col("share"))
+    few = near.withColumn("k", F.row_number().over(Window.partitionBy("fit_lang").orderBy(order, "fit_id"))).where(F.col("k") <= rows).select("fit_id", "fit_lang").distinct()
     own = docs.select(F.col(id_col).cast("long").alias("fit_id"), F.col(text_col).cast("string").alias("text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -164,14 +160,14 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
             found = [(i, x, c := counts(t), np.flatnonzero(c)) for i, x, t in zip(ids, langs, texts) if has_letter(t)]
             yield pa.record_batch({"fit_id": pa.array([x[0] for x in found], pa.int64()), "lang": pa.array([x[1] for x in found], pa.string()), "places": pa.array([x[3].astype(np.int16) for x in found], pa.list_(pa.int16())), "n": pa.array([x[2][x[3]].astype(np.int32) for x in found], pa.list_(pa.int32()))})
 
-    sample = own.join(F.broadcast(few), "fit_id").select("fit_id", "fit_lang", "text").mapInArrow(run, "fit_id long, lang string, places array<short>, n array<int>").toArrow()
-    got = []
-    for row in sample.sort_by([("fit_id", "ascending"), ("lang", "ascending")]).to_batches(256):
-        for lang, places, n in zip(row.column("lang").to_pylist(), row.column("places"), row.column("n")):
-            dense = np.zeros(DIMENSIONS, np.int32)
-            dense[places.values.to_numpy()] = n.values.to_numpy()
-            got.append((lang, dense))
-    return fit_counts([x[1] for x in got], [x[0] for x in got])
+    once = own.join(F.broadcast(few), "fit_id").groupBy("fit_id", "fit_lang").agg(F.min("text").alias("text"))  # at most `rows` a language
+    sample = once.mapInArrow(run, "fit_id long, lang string, places array<short>, n array<int>").toArrow()
+    got, langs = [], []
+    for part in sample.sort_by([("fit_id", "ascending"), ("lang", "ascending")]).to_batches(256):
+        for lang, places, n in zip(part.column("lang").to_pylist(), part.column("places"), part.column("n")):
+            langs.append(lang)
+            got.append((places.values.to_numpy().astype(np.int64), n.values.to_numpy()))
+    return fit_counts(got, langs)
 
 
 def languages(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -10,6 +10,7 @@ by a third of all pieces is still spread.
 
 from __future__ import annotations
 
+import json
 import math
 import re
 import struct
@@ -39,6 +40,37 @@ PLAIN = re.compile(rb"(?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])+")
 WRITTEN_AS = {b: 256 + k for k, b in enumerate(b for b in range(256) if not (33 <= b <= 126 or 161 <= b <= 172 or b >= 174))}
 
 
+#: The steps before the model of the tokenizers whose texts may be encoded word by word: lower case, then runs of letters, single digits and runs of other signs, by bytes.
+STEPS = (
+    {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    {"type": "Sequence", "pretokenizers": [{"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True}, {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}]},
+)
+
+
+class WholeTexts:
+    """Ids of whole texts by the tokenizer as it is: for any tokenizer."""
+
+    def __init__(self, path: str):
+        from tokenizers import Tokenizer
+
+        self.encoder = Tokenizer.from_file(path)
+
+    def of(self, texts: list[bytes | None]) -> list[bytes]:
+        out = []
+        for x in texts:
+            ids = self.encoder.encode((x or b"").decode(), add_special_tokens=False).ids
+            out.append(struct.pack(f"<{len(ids) + 1}I", *ids, END_ID))
+        return out
+
+
+def ids_of(path: str) -> "WordIds | WholeTexts":
+    """Word by word where the file's steps are the known ones, else text by text."""
+    with open(path, encoding="utf-8") as f:
+        own = json.load(f)
+    known = (own.get("normalizer"), own.get("pre_tokenizer")) == STEPS and own["model"]["type"] == "BPE" and all(x["content"].startswith("<|") and not x["normalized"] for x in own["added_tokens"])
+    return (WordIds if known else WholeTexts)(path)
+
+
 class WordIds(dict):
     """Little-endian ids by word. The tokenizer never joins across ASCII white space, so words can be encoded apart from each other."""
 
@@ -85,7 +117,7 @@ def pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", toke
     path = tokenizer or default_tokenizer()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words = process_cache(f"word_ids_{zlib.crc32(path.encode())}", lambda: WordIds(path))
+        words = process_cache(f"word_ids_{zlib.crc32(path.encode())}", lambda: ids_of(path))
         for batch in in_slices(batches):
             rows = []
             for key, ids in zip(batch.column(0).to_pylist(), words.of(text_bytes(batch, "text"))):

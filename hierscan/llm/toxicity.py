@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from hierscan.llm.common import in_slices, remainder, table
+from hierscan.llm.common import in_slices, remainder, settle, table
 
 #: Most labelled documents to fit on, most units kept, and most documents for the calibration.
 FIT_ROWS, MOST_UNITS, CALIBRATION_ROWS = 40_000, 50_000, 20_000
@@ -99,10 +99,10 @@ def maximal_segments(scores: np.ndarray) -> list[tuple[int, int, float]]:
 
 
 def labelled(docs: DataFrame, labels: DataFrame, label: str, id_col: str = "doc_id", text_col: str = "text", folds: int = 5, held: int = 0, rows: int = FIT_ROWS) -> DataFrame:
-    """text and y of at most `rows` labelled documents outside the held-out fold, those of least hash; their ids are broadcast, so texts stay where they are."""
+    """fit_id, text and y of at most `rows` labelled documents outside the held-out fold, those of least hash, one row an id (the least of its texts); their ids are broadcast, so other texts stay where they are."""
     known = labels.select(F.col(id_col).cast("long").alias("fit_id"), F.col(label).cast("int").alias("y")).where((remainder(F.col(id_col), folds) != held) & F.col(label).isNotNull())
     known = known.groupBy("fit_id").agg(F.max("y").alias("y")).orderBy(F.xxhash64("fit_id"), "fit_id").limit(rows)
-    return docs.select(F.col(id_col).cast("long").alias("fit_id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(known), "fit_id").select("fit_id", "text", "y")
+    return docs.select(F.col(id_col).cast("long").alias("fit_id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(known), "fit_id").groupBy("fit_id", "y").agg(F.min("text").alias("text")).select("fit_id", "text", "y")
 
 
 def unit_counts(fit: DataFrame) -> DataFrame:
@@ -173,7 +173,8 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3) -> tuple[float,
 
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label: str = "toxic", folds: int = 5, held: int = 0) -> ToxicityModel:
-    sample = labelled(docs, labels, label, id_col, text_col, folds, held)
+    """Learns from a bounded sample, which is settled once: at most FIT_ROWS labelled documents outside the held-out fold and MOST_UNITS units."""
+    sample = settle(labelled(docs, labels, label, id_col, text_col, folds, held))
     scores = log_odds(unit_counts(sample))
     context = docs.sparkSession.sparkContext
     shared = context.broadcast(scores)
@@ -219,7 +220,10 @@ def score_texts(model: ToxicityModel, known: WordScores, texts: list[str | None]
 
 
 def toxicity(docs: DataFrame, model: ToxicityModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Per document: doc_id, score, passages (start, end in words; evidence). Null and wordless texts have no passage and the score that follows from it."""
+    """Per document: doc_id, score, passages (start, end in words; evidence). Null and wordless texts have no passage and the score that follows from it.
+
+    Very long texts are scored whole, a few at a time. Repeated rows and rows without an id each give a row; other columns don't matter.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(model)
     passage = pa.struct([("start", pa.int32()), ("end", pa.int32()), ("evidence", pa.float64())])
 

@@ -46,3 +46,12 @@ def test_odd_rows(spark, odd, nothing):
     assert D.decontaminated(odd, bench).columns == odd.columns and D.decontaminated(odd, bench).count() == 7
     assert D.contamination(odd, bench.limit(0)).where("contaminated").count() == 0
     assert D.contamination(nothing, bench).count() == D.decontaminated(nothing, bench).count() == 0
+
+
+def test_items_without_an_id_are_hit(spark):
+    from hierscan.llm import decontaminate as D
+
+    docs = spark.createDataFrame([(1, "one two three"), (2, "four five")], "doc_id long, text string")
+    items = spark.createDataFrame([(None, "two three"), ("a", "one"), ("b", None)], "item_id string, text string")
+    got = {r.doc_id: (r.n_hit, r.n_items, r.contaminated) for r in D.contamination(docs, items).collect()}
+    assert got == {1: (3, 1, True), 2: (0, 0, False)}

@@ -75,3 +75,22 @@ def test_pieces_and_places(odd, nothing):
     long = sorted((r["piece"], r["start"], r["length"]) for r in rows if r["doc_id"] == 7)
     assert [x[1] for x in long] == [4096 * k for k in range(8)] and sum(x[2] for x in long) == 30_001
     assert P.pack(P.pieces(nothing)).count() == 0
+
+
+def test_other_tokenizers_are_encoded_whole():
+    import json
+
+    from hierscan.llm import packing as P
+
+    path = P.default_tokenizer()
+    texts = [b"An Example, with 12 numbers. And's words", None, "Ünïcode \u2028 text".encode(), b"<|startoftext|> x"]
+    assert type(P.ids_of(path)) is P.WordIds
+    assert P.WordIds(path).of(texts) == P.WholeTexts(path).of(texts)
+    own = json.load(open(path, encoding="utf-8"))
+    own["normalizer"] = None
+    import tempfile
+
+    with tempfile.NamedTemporaryFile("w", suffix=".json") as f:
+        json.dump(own, f)
+        f.flush()
+        assert type(P.ids_of(f.name)) is P.WholeTexts

@@ -79,16 +79,12 @@ def test_site_posteriors(spark, odd, nothing):
 
 
 def test_sparse_sites_lean_on_the_corpus(spark):
-    class Fixed:
-        prior = 0.5
-
-        def evidence(self, x):
-            return np.where(x[:, 0] > np.log1p(1.5), 2.0, -2.0)
-
+    model = Q.EvidenceModel(np.zeros((0, Q.STATISTICS)), np.zeros(0))  # two words speak for a document, one against it
+    model.w[0] = 4 / np.log(1.5)  # evidence 2 for two words, -2 for one
+    model.w[-1] = -2 - model.w[0] * np.log(2)
     rows = [(k, "a b" if k % 10 else "a", "good", "g") for k in range(500)] + [(1000 + k, "a", "bad", "b") for k in range(500)] + [(5000, "a", "lone", "l"), (5001, "a b", "lone", "l")]
     docs = spark.createDataFrame(rows, "doc_id long, text string, h string, p string")
-    Fixed.__module__ = "__main__"
-    by = {r.doc_id: r for r in Q.site_posteriors(docs, Fixed(), host="h", path="p").collect()}
+    by = {r.doc_id: r for r in Q.site_posteriors(docs, model, host="h", path="p").collect()}
     assert by[1].path_mean > 0.75 and by[1000].path_mean < 0.2
     assert 0.3 < by[5000].path_mean < 0.75
 
