@@ -5,8 +5,10 @@ n - ceil(t n) + 1 of each, so texts that never meet there needn't be compared. T
 texts' shingles, kept in a fixed number of counters; any order is right, a good one keeps common passages out of those
 first shingles.
 
-Not all pairs of a large group are compared: first each text with one leader of each shingle that it shares, then, of
-pairs that meet, only those that the links found so far don't connect. So the components are those of all pairs.
+Not all pairs of a large group are compared: first each text with one leader of each shingle that it shares, in a few
+rounds with other leaders, then, of pairs that meet, only those that the links found so far don't connect. So the
+components are those of all pairs. Pairs are dropped before any comparison if their sizes, the place of the shared shingle,
+or the parities of their shingles in 512 cells show that they differ too much: none of these can drop a similar pair.
 
 Postings of a shingle carry their number c, by which those of a common one are dealt over several tasks in every join.
 """
@@ -20,13 +22,13 @@ from functools import partial
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hierscan.llm.common import HOT_KEYS, ROWS_PER_KEY, in_slices, settle, text_bytes
 
-#: Counters of shingles; texts in a list that one row holds.
-COUNTERS, SEED, LIST = 1 << 20, 42, 1_000
+#: Counters of shingles, few enough for each task to hand on; texts in a list that one row holds; rounds of leaders.
+COUNTERS, SEED, LIST, ROUNDS = 1 << 16, 42, 1_000, 3
 EPS = 1e-9
 
 
@@ -63,27 +65,38 @@ def rarity(docs: DataFrame, size: int) -> np.ndarray:
 
 
 def prefixes(docs: DataFrame, counts: np.ndarray, size: int, t: float) -> DataFrame:
-    """doc_id, raw, fp, n and prefix, the first shingles in the global order; docs: doc_id, raw, text."""
+    """doc_id, raw, fp, n, prefix (the first shingles in the global order) and cells (parities); docs: doc_id, raw, text."""
     shared = docs.sparkSession.sparkContext.broadcast(counts)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in in_slices(batches):
-            keys, sizes, first = [], [], []
+            keys, sizes, first, cells = [], [], [], []
             for x in text_bytes(batch, "text"):
                 key, s = shingles(x, size)
                 order = np.lexsort((s, shared.value[(s % COUNTERS).astype(np.int64)]))
                 keys.append(key)
                 sizes.append(len(s))
                 first.append(s[order[: len(s) - math.ceil(t * len(s) - EPS) + 1]].view(np.int64))
-            yield pa.record_batch({"doc_id": batch.column(0), "raw": batch.column(1), "fp": pa.array(keys, pa.int64()), "n": pa.array(sizes, pa.int32()), "prefix": pa.array(first, pa.list_(pa.int64()))})
+                cells.append(parities(s))
+            yield pa.record_batch({"doc_id": batch.column(0), "raw": batch.column(1), "fp": pa.array(keys, pa.int64()), "n": pa.array(sizes, pa.int32()), "prefix": pa.array(first, pa.list_(pa.int64())), "cells": pa.array(cells, pa.list_(pa.int64()))})
 
-    return docs.select("doc_id", "raw", "text").mapInArrow(run, "doc_id long, raw long, fp long, n int, prefix array<long>")
+    return docs.select("doc_id", "raw", "text").mapInArrow(run, "doc_id long, raw long, fp long, n int, prefix array<long>, cells array<long>")
 
 
-def within_reach(a: str, b: str, t: float) -> Column:
-    """Sizes, and what both sets hold from the shared shingle on, still allow for similarity t."""
-    most = F.least(F.col(f"{a}.n") - F.col(f"{a}.at"), F.col(f"{b}.n") - F.col(f"{b}.at"))
-    return most * (1 + t) >= (F.col(f"{a}.n") + F.col(f"{b}.n")) * t - EPS
+def parities(s: np.ndarray) -> np.ndarray:
+    """Whether an odd number of the hashes falls into each of 512 cells. Each element of only one of two sets changes one parity."""
+    return np.packbits(np.bincount((s >> np.uint64(40) & np.uint64(511)).astype(np.int64), minlength=512).astype(np.uint8) & 1).view(np.int64)
+
+
+def may_be_similar(a: str, b: str, t: float) -> str:
+    """SQL: sizes, what both sets hold from the shared shingle on, and their parities still allow for similarity t."""
+    apart = " + ".join(f"bit_count({a}.cells[{k}] ^ {b}.cells[{k}])" for k in range(8))
+    return f"least({a}.n - {a}.at, {b}.n - {b}.at) * {1 + t}D >= ({a}.n + {b}.n) * {t}D - {EPS}D AND {apart} <= ({a}.n + {b}.n) * {(1 - t) / (1 + t)}D + {EPS}D"
+
+
+def labelled(postings: DataFrame, labels: DataFrame) -> DataFrame:
+    """Postings with the label of their text's component; a text without a link is its own."""
+    return postings.join(labels.withColumnRenamed("node", "fp"), "fp", "left").select("s", "part", "c", "fp", "e", F.coalesce("label", "fp").alias("label"))
 
 
 def in_order(pairs: DataFrame) -> DataFrame:
@@ -112,7 +125,7 @@ def similar(docs: DataFrame, size: int, t: float, components) -> tuple[DataFrame
     docs = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("raw", F.xxhash64("text"))
     found = settle(prefixes(docs, rarity(docs, size), size, t))
     firsts = settle(found.groupBy("fp").agg(F.min("raw").alias("raw")))
-    distinct = found.groupBy("fp").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"))  # equal words have equal shingles
+    distinct = settle(found.groupBy("fp").agg(*(F.first(c).alias(c) for c in ("n", "prefix", "cells"))))  # equal words have equal shingles
     postings = distinct.select("fp", "n", F.posexplode("prefix").alias("at", "s"))
     several = settle(postings.groupBy("s").agg(F.count("*").alias("c")).where("c > 1"))
     limit = max(ROWS_PER_KEY, -(-several.count() // HOT_KEYS))
@@ -120,22 +133,31 @@ def similar(docs: DataFrame, size: int, t: float, components) -> tuple[DataFrame
     deal = F.sequence(F.lit(0), parts - 1)
     hot = several.where(F.col("c") > limit).select("s", parts.alias("parts"))  # broadcast: the limit rises with the number of shingles
     dealt = postings.join(F.broadcast(hot), "s", "left").withColumn("part", F.coalesce(F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int"), F.lit(0))).drop("parts")
-    postings = settle(dealt.join(several.withColumn("part", F.explode(deal)), ["s", "part"]).select("s", "part", "c", "fp", "n", "at"))
-
-    entry = F.struct("fp", "n", "at")
-    leaders = postings.groupBy("s", "c").agg(F.min(entry).alias("a")).withColumn("part", F.explode(deal)).drop("c")
-    stars = settle(in_order(postings.select("s", "part", entry.alias("b")).join(leaders, ["s", "part"]).where((F.col("a.fp") != F.col("b.fp")) & within_reach("a", "b", t))))
-    links = settle(verified(stars, docs, firsts, size, t))
-    labels = settle(components(links))
-
-    marked = postings.join(labels, postings.fp == labels.node, "left").select("s", "part", "c", "fp", "n", "at", F.coalesce("label", "fp").alias("label"))
+    met = dealt.join(several.withColumn("part", F.explode(deal)), ["s", "part"]).select("s", "part", "c", "fp", "n", "at")
+    postings = settle(met.join(distinct.select("fp", "cells"), "fp").select("s", "part", "c", "fp", F.struct("fp", "n", "at", "cells").alias("e")))
+
+    none = docs.sparkSession.createDataFrame([], "u long, v long")
+    compared, links, labels = none, none, docs.sparkSession.createDataFrame([], "node long, label long")
+    for k in range(ROUNDS):
+        marked = labelled(postings, labels)
+        best = F.min(F.struct(F.xxhash64("label", F.lit(k)).alias("h"), F.col("e").alias("a"), F.col("label").alias("l")))  # by label: what is still apart leads as often as a large component
+        leaders = marked.groupBy("s", "c").agg(best.alias("b")).select("s", "c", "b.a", "b.l").withColumn("part", F.explode(deal)).drop("c")
+        stars = marked.select("s", "part", "label", F.col("e").alias("b")).join(leaders, ["s", "part"]).where((F.col("label") != F.col("l")) & F.expr(may_be_similar("a", "b", t)))
+        stars = settle(in_order(stars).join(compared, ["u", "v"], "left_anti"))
+        if stars.isEmpty():
+            break
+        compared, links = compared.unionByName(stars), links.unionByName(settle(verified(stars, docs, firsts, size, t)))
+        labels = settle(components(links))
+
+    marked = labelled(postings, labels)
     mixed = marked.groupBy("s", "c").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").withColumn("part", F.explode(deal)).select("s", "part")
     few = F.pmod(F.xxhash64("fp", F.lit(1)), F.ceil(F.least(F.col("c"), F.lit(limit)) / LIST))  # a part has about `limit` postings at most
-    lists = marked.join(mixed, ["s", "part"], "left_semi").groupBy("s", "part", few.alias("few"), "label").agg(F.collect_list(entry).alias("held"))
-    lists = settle(lists)
-    left, right = lists.select("s", F.col("label").alias("l"), F.col("held").alias("x")), lists.select("s", F.col("label").alias("r"), F.col("held").alias("y"))
-    apart = left.join(right, "s").where("l < r").select(F.explode("x").alias("a"), "y").select("a", F.explode("y").alias("b"))
-    rest = settle(in_order(apart.where(within_reach("a", "b", t))).join(stars, ["u", "v"], "left_anti"))
+    lists = settle(marked.join(mixed, ["s", "part"], "left_semi").groupBy("s", "part", few.alias("few"), "label").agg(F.collect_list("e").alias("held")))
+    left, right = (lists.select("s", F.col("label").alias(f"{side}_label"), F.col("held").alias(f"{side}_held")) for side in "ab")
+    some = F.expr(f"exists(a_held, a -> exists(b_held, b -> {may_be_similar('a', 'b', t)}))")
+    apart = left.join(right, (left.s == right.s) & (F.col("a_label") < F.col("b_label")) & some)
+    apart = apart.select(F.expr(f"inline(flatten(transform(a_held, a -> transform(filter(b_held, b -> {may_be_similar('a', 'b', t)}), b -> struct(a, b)))))"))
+    rest = settle(in_order(apart).join(compared, ["u", "v"], "left_anti"))
     if not rest.isEmpty():
         labels = settle(components(links.unionByName(verified(rest, docs, firsts, size, t))))
     return found.select("doc_id", "fp"), labels
