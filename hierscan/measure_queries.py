@@ -12,7 +12,7 @@ from hierscan.baselines import windows as B
 from hierscan.metrics import accuracy as A
 from hierscan.metrics import ranks as R
 from hierscan.operators import nearest, scoring
-from hierscan.operators.detector import HRD, contamination_by_level
+from hierscan.operators.detector import HRD
 from hierscan.operators.windows import slide
 from hierscan.plans.lineage import settle
 from hierscan.queries import M, QUERIES, SQL, hourly, query, r6
@@ -255,7 +255,7 @@ def scored(series: DataFrame, z: DataFrame, method: str, name: str) -> DataFrame
 def run_method(method: str, series: DataFrame, windows: DataFrame, m: int) -> DataFrame:
     """series_id, t, z of the detector (hrd, hrd_pivot) or of a baseline."""
     if method.startswith("hrd"):
-        return HRD(m=m, nn="pivot" if method == "hrd_pivot" else "auto").detect(series).timeline
+        return HRD(m=m, nn="approx" if method == "hrd_pivot" else "auto").detect(series).timeline
     if method == "spectral_residual":
         return B.spectral_residual(series)
     scores = B.METHODS[method](windows, m).join(windows.select("series_id", "i", "start"), ["series_id", "i"])
@@ -275,40 +275,12 @@ def accuracy(series: DataFrame, m: int, plants, methods, base: str) -> DataFrame
 TOP_FIVE = ("kmeans_windows", "discord", "sub_knn", "weighted_cluster", "sub_pca")
 
 
-@query()
-def workload_accuracy_hourly(spark, d):
-    return accuracy(S.events_hourly(spark, d), M, ("P3", "P4"), ("hrd", *TOP_FIVE), "events").select("method", "series_id", "measure", r6("value"))
-
-
-@query()
-def workload_contamination(spark, d):
-    planted = settle(P.plant(S.events_hourly(spark, d), "P4", M))
-    return contamination_by_level(HRD(m=M).detect(planted), planted.select("series_id", "t", "label")).select("series_id", "level", "members", r6("share"))
-
-
-@query()
-def workload_depth_by_length(spark, d):
-    """Depth of the hierarchy over prefixes of a generated series."""
-    out = []
-    for k in range(8, 13):
-        r = HRD(m=M).detect(S.generated(spark, 2**k))
-        out.append((2**k, r.level_scores.agg(F.max("level")).first()[0]))
-    return spark.createDataFrame(out, "length long, depth int")
-
-
 @query()
 def ann_recall_hourly(spark, d):
     w = settle(hourly(spark, d))
     return R.nn_recall(nearest.by_broadcast(w, w), nearest.by_pivot(w, w)).select(r6("recall"), r6("ratio"))
 
 
-@query()
-def method_properties(spark, d):
-    """Which method takes one channel, several, needs no labels, and has few parameters."""
-    rows = [("hrd", True, True, True, True), ("discord", True, True, True, True), ("weighted_cluster", True, False, True, False), ("linear_forecast", True, True, False, False)]
-    return spark.createDataFrame(rows, "method string, uni boolean, multi boolean, unsupervised boolean, few_parameters boolean")
-
-
 def _plant(name):
     def run(spark, d):
         return P.plant(S.events_hourly(spark, d), name, M).select("series_id", "t", "v", "label")

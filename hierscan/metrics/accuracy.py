@@ -83,7 +83,10 @@ def range_auc(scored: DataFrame, buffers: list[int], mode: str = "sloped", key:
     every, down = Window.partitionBy(*keys), Window.partitionBy(*keys).orderBy(F.desc("score"))
     run = down.rowsBetween(Window.unboundedPreceding, 0)
     seg = segments(scored, key).withColumnRenamed("b", "z")
-    reached = soft.join(seg, list(key)).where((F.col("t") >= F.col("a") - F.floor(F.col("b") / 2)) & (F.col("t") <= F.col("z") + F.floor(F.col("b") / 2)))
+    half = F.floor(F.col("b") / 2).cast("long")
+    grid = F.explode(F.array(*map(F.lit, buffers)))
+    spans = seg.select(*key, "a", "z", grid.alias("b")).select(*key, "b", "a", F.explode(F.sequence(F.col("a") - half, F.col("z") + half)).alias("t"))  # as many rows as there are buffered points
+    reached = soft.select(*keys, "t", "score").join(spans, [*keys, "t"])
     first = reached.groupBy(*keys, "a").agg(F.max("score").alias("score")).groupBy(*keys, "score").agg(F.count("*").alias("hit"))
     total = seg.groupBy(*key).agg(F.count("*").alias("segments"))
     c = at.join(first, [*keys, "score"], "left").join(total, list(key))

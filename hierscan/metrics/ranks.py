@@ -7,10 +7,10 @@ import math
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Studentised range quantiles over sqrt(2) for 2 ... 10 methods, by level.
+#: Studentised range quantiles over sqrt(2) for 2 ... 20 methods, by level.
 Q = {
-    0.05: (1.960, 2.343, 2.569, 2.728, 2.850, 2.949, 3.031, 3.102, 3.164),
-    0.1: (1.645, 2.052, 2.291, 2.459, 2.589, 2.693, 2.780, 2.855, 2.920),
+    0.05: (1.960, 2.343, 2.569, 2.728, 2.850, 2.949, 3.031, 3.102, 3.164, 3.219, 3.268, 3.313, 3.354, 3.391, 3.426, 3.458, 3.489, 3.517, 3.544),
+    0.1: (1.645, 2.052, 2.291, 2.459, 2.589, 2.693, 2.780, 2.855, 2.920, 2.978, 3.030, 3.077, 3.120, 3.159, 3.196, 3.230, 3.261, 3.291, 3.319),
 }
 
 
@@ -80,6 +80,20 @@ def nemenyi(results: DataFrame, alpha: float = 0.05) -> DataFrame:
     return pairs.select("a", "b", F.abs(F.col("ra") - F.col("rb")).alias("difference"), "cd", (F.abs(F.col("ra") - F.col("rb")) > F.col("cd")).alias("apart"))
 
 
+def cliques(results: DataFrame, alpha: float = 0.05) -> DataFrame:
+    """first, last, size: the longest runs of methods, by mean rank, of which no two are apart; what a critical-difference diagram joins by a line. Single methods are left out."""
+    r = mean_ranks(results)
+    q = F.element_at(F.array(*map(F.lit, Q[alpha])), (F.col("k") - 1).cast("int"))
+    size = r.agg(F.count("*").alias("k"), F.max("blocks").alias("n")).select((q * F.sqrt(F.col("k") * (F.col("k") + 1) / (6 * F.col("n")))).alias("cd"))
+    every = Window.orderBy("mean_rank", "method")  # methods are a handful
+    placed = r.withColumn("place", F.row_number().over(every)).crossJoin(F.broadcast(size))
+    a = placed.select(F.col("method").alias("first"), F.col("mean_rank").alias("ra"), F.col("place").alias("pa"), "cd")
+    b = placed.select(F.col("method").alias("last"), F.col("mean_rank").alias("rb"), F.col("place").alias("pb"))
+    reach = a.join(F.broadcast(b), (F.col("pb") >= F.col("pa")) & (F.col("rb") - F.col("ra") <= F.col("cd"))).groupBy("first", "pa").agg(F.max(F.struct("pb", "last")).alias("to"))
+    longest = reach.select("first", F.col("to.last").alias("last"), "pa", F.col("to.pb").alias("pb")).withColumn("before", F.max("pb").over(Window.orderBy("pa").rowsBetween(Window.unboundedPreceding, -1)))
+    return longest.where("pb > pa AND (before IS NULL OR pb > before)").select("first", "last", (F.col("pb") - F.col("pa") + 1).cast("long").alias("size"))
+
+
 def domain_table(results: DataFrame) -> DataFrame:
     """domain, method, mean, scaled: means by domain, and their share of the domain's best."""
     means = results.groupBy("domain", "method").agg(F.avg("value").alias("mean"))

@@ -56,8 +56,8 @@ class Result:
 class HRD:
     """Hierarchical reference detector.
 
-    m: window length or "acf". k_target: references at which the hierarchy ends. nn: auto, exact, broadcast... see plans.
-    mode "reference" scores against one level only. fuse: max, mean, aom, single, or ensemble:mean / ensemble:max.
+    m: window length or "acf". k_target: references at which the hierarchy ends. nn: auto and exact are exact at any size; approx (or pivot, lsh, graph) is the approximate variant; the result's stats say which it was.
+    mode "reference" scores against one level only. fuse: max, mean, aom, single, or ensemble: with mean, max, aom, moa or thresh.
     """
 
     m: int | str = "acf"
@@ -96,7 +96,7 @@ class HRD:
         multi = series.where("channel > 0").limit(1).count() > 0 if "channel" in series.columns else False
         source = settle(standardise_channels(series) if multi else series)
         m = acf_window(source.where("channel = 0")) if self.m == "acf" else int(self.m)
-        windows = settle(normalise(slide(source, m, self.stride, self.tail), self.normalise))
+        windows = normalise(slide(source, m, self.stride, self.tail, keep=True), self.normalise)
         found = self._hierarchy(windows)
         scores, z, fused = self._scored(found)
         points = source.where("channel = 0") if "channel" in source.columns else source
@@ -133,13 +133,14 @@ def load_model(spark, path: str) -> tuple[DataFrame, DataFrame]:
 
 
 def score_against(model: tuple[DataFrame, DataFrame], windows: DataFrame) -> DataFrame:
-    """Scores new windows (series_id, i, x) against frozen references, with the frozen level statistics: series_id, i, s, argmax_level."""
+    """Scores new windows (series_id, i, x) against the frozen references of their series, with its frozen level statistics: series_id, i, s, argmax_level."""
     refs, stats = model
     parts = None
-    for row in stats.where("level > 0").select("level", "mu", "sigma").collect():  # a level each
-        q = by_broadcast(windows, refs.where(F.col("level") == row["level"]).select("series_id", "i", "x"))
-        z = F.when(F.lit(row["sigma"]) > 0, (F.col("q") - row["mu"]) / row["sigma"]).otherwise(0.0)
-        part = q.select("series_id", F.lit(row["level"]).alias("level"), "i", z.alias("z"))
+    for (level,) in stats.where("level > 0").select("level").distinct().orderBy("level").collect():  # a handful
+        q = by_broadcast(windows, refs.where(F.col("level") == level).select("series_id", "i", "x"))
+        own = stats.where(F.col("level") == level).select("series_id", "mu", "sigma")
+        z = F.when(F.col("sigma") > 0, (F.col("q") - F.col("mu")) / F.col("sigma")).otherwise(0.0)
+        part = q.join(own, "series_id").select("series_id", F.lit(level).alias("level"), "i", z.alias("z"))
         parts = part if parts is None else parts.unionByName(part)
     return scoring.fuse(parts)
 

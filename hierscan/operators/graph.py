@@ -13,11 +13,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hierscan.operators.kernel import squared
-from hierscan.operators.nearest import FOUND, by_blocks, found, merged, rows_of
+from hierscan.operators.nearest import FOUND, completed, found, merged, rows_of, sizes_of, with_sizes
 from hierscan.plans.lineage import settle
 
 #: Links of a node, beam of a search, references of a shard, windows that search a shard in one task, queries at once.
-LINKS, BEAM, SHARD, QUERIES, BATCH = 12, 32, 50_000, 50_000, 512
+LINKS, BEAM, SHARD, QUERIES, BATCH = 16, 64, 50_000, 50_000, 512
 
 
 def search(x: np.ndarray, rows: np.ndarray, links: np.ndarray, entries: np.ndarray, beam: int) -> tuple[np.ndarray, np.ndarray]:
@@ -84,21 +84,22 @@ def linked(rows: np.ndarray, per_node: int = LINKS, beam: int = BEAM) -> tuple[n
     return links, entries
 
 
-def by_graph(windows: DataFrame, refs: DataFrame, exclusion: int = 0, shard: int = SHARD, per_node: int = LINKS, beam: int = BEAM) -> DataFrame:
-    """Nearest references through one graph per shard; every window searches all shards and the best results are kept. Windows that find no other reference are compared with all."""
-    shards = max(1, -(-refs.count() // shard))
-    parts = max(1, -(-windows.count() // QUERIES))
-    own = refs.select(F.pmod(F.xxhash64("i", F.lit(5)), F.lit(shards)).alias("shard"), F.col("i").alias("j"), F.col("x").alias("y"))
+def by_graph(windows: DataFrame, refs: DataFrame, exclusion: int = 0, shard: int = SHARD, per_node: int = LINKS, beam: int = BEAM, meter=None) -> DataFrame:
+    """Nearest references through one graph per shard of a series; every window searches all shards of its series and the best results are kept. Windows that find no other reference are compared with all."""
+    sizes = sizes_of(windows, refs)
+    shards, parts = F.ceil(F.col("r") / shard).cast("long"), F.ceil(F.col("n") / QUERIES).cast("long")
+    upto = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), n - 1))
+    own = with_sizes(refs.select("series_id", "i", "x"), sizes).select("series_id", F.pmod(F.xxhash64("i", F.lit(5)), shards).alias("shard"), F.col("i").alias("j"), F.col("x").alias("y"))
 
     def build(key: tuple, table: pa.Table) -> pa.Table:
         ids, rows = table.column("j").to_numpy(), rows_of(table, "y")
         order = np.argsort(ids * np.int64(-7046029254386353131), kind="stable")
         links, entries = linked(rows[order], per_node, beam)
-        return pa.table({"shard": [key[0].as_py()], "ids": [ids[order].tobytes()], "rows": [np.ascontiguousarray(rows[order]).tobytes()], "links": [links.tobytes()], "entries": [entries.tobytes()]})
+        return pa.table({"series_id": pa.array([key[0].as_py()], pa.string()), "shard": [key[1].as_py()], "ids": [ids[order].tobytes()], "rows": [np.ascontiguousarray(rows[order]).tobytes()], "links": [links.tobytes()], "entries": [entries.tobytes()]})
 
-    graphs = settle(own.groupBy("shard").applyInArrow(build, "shard long, ids binary, rows binary, links binary, entries binary"))
-    graphs = graphs.withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(parts - 1).cast("long"))))
-    asked = windows.select("series_id", "i", "x", F.pmod(F.xxhash64("i"), F.lit(parts)).alias("part"), F.explode(F.sequence(F.lit(0), F.lit(shards - 1)).cast("array<bigint>")).alias("shard"))
+    graphs = settle(own.groupBy("series_id", "shard").applyInArrow(build, "series_id string, shard long, ids binary, rows binary, links binary, entries binary"))
+    graphs = with_sizes(graphs, sizes).withColumn("part", upto(parts)).drop("n", "r")
+    asked = with_sizes(windows.select("series_id", "i", "x"), sizes).select("series_id", "i", "x", F.pmod(F.xxhash64("i"), parts).alias("part"), upto(shards).alias("shard"))
 
     def look(left: pa.Table, right: pa.Table) -> pa.Table:
         out = []
@@ -119,8 +120,5 @@ def by_graph(windows: DataFrame, refs: DataFrame, exclusion: int = 0, shard: int
                 out.append(found(batch.column("series_id"), q_ids, *best))
         return pa.Table.from_batches(out, schema=None if out else found(pa.array([], pa.string()), *(np.zeros(0, t) for t in (np.int64, np.int64, float, np.int64, float))).schema)
 
-    best = settle(merged(asked.groupBy("shard", "part").cogroup(graphs.groupBy("shard", "part")).applyInArrow(look, FOUND)))
-    alone = windows.join(best.where("nn IS NOT NULL").select("series_id", "i"), ["series_id", "i"], "left_anti")
-    if refs.limit(2).count() < 2 or alone.isEmpty():
-        return best
-    return best.where("nn IS NOT NULL").unionByName(by_blocks(alone, refs, exclusion))
+    best = settle(merged(asked.groupBy("series_id", "shard", "part").cogroup(graphs.groupBy("series_id", "shard", "part")).applyInArrow(look, FOUND)))
+    return completed(best, windows, refs, exclusion, meter)

@@ -19,9 +19,9 @@ from hierscan.operators import grouping
 from hierscan.operators.graph import by_graph
 from hierscan.operators.kernel import choose, group, most_levels, nearest
 from hierscan.operators.kernel import hierarchy as local_hierarchy
-from hierscan.operators.nearest import STRATEGIES, local_refs, rows_of
+from hierscan.operators.nearest import PROBES, STRATEGIES, local_refs, rows_of
 from hierscan.plans.lineage import settle
-from hierscan.plans.nearest import LOCAL_WINDOWS, plan
+from hierscan.plans.nearest import APPROXIMATE, LOCAL_WINDOWS, plan
 
 SCORES = "series_id string, level int, i long, q double, ref long"
 MEMBERS = "series_id string, level int, i long, nn long, d double, k long, to long, p long"
@@ -34,13 +34,13 @@ class Hierarchy:
     stats: dict = field(default_factory=dict)
 
 
-def per_series(windows: DataFrame, k_target: int = 1, include_l0: bool = True, tie: str = "printed", select: str = "root", max_levels: int | None = None, exclusion: int = 0) -> Hierarchy:
-    """Each series whole in one task: for series of at most LOCAL_WINDOWS windows. A task takes its series one after the other from a sorted stream."""
+def per_series(windows: DataFrame, k_target: int = 1, include_l0: bool = True, tie: str = "printed", select: str = "root", max_levels: int | None = None, exclusion: int = 0, probes: int = 0) -> Hierarchy:
+    """Each series whole in one task: for series of at most LOCAL_WINDOWS windows. A task takes its series one after the other from a sorted stream. probes: 0 for exact neighbours, else the lists that a window looks into."""
     types = {"series_id": pa.string(), "level": pa.int32(), "i": pa.int64(), "q": pa.float64(), "ref": pa.int64(), "nn": pa.int64(), "d": pa.float64(), "k": pa.int64(), "to": pa.int64(), "p": pa.int64()}
 
     def one(key: str | None, parts: list[pa.RecordBatch]) -> pa.Table:
         ids, x = np.concatenate([p.column(1).to_numpy() for p in parts]), np.concatenate([rows_of(p) for p in parts])
-        levels, scores, _ = local_hierarchy(x, ids, k_target, include_l0, tie, select, max_levels, None, exclusion)
+        levels, scores, _ = local_hierarchy(x, ids, k_target, include_l0, tie, select, max_levels, None, exclusion, probes)
         found = [{"level": np.full(len(ids), level, np.int32), "i": ids, "q": q, "ref": ref} for level, q, ref in scores]
         found += [{"level": np.full(len(v.members), level, np.int32), "i": v.members, "nn": v.nn, "d": v.d, "k": v.k, "to": v.to, "p": v.root} for level, v in enumerate(levels)]
         tables = []
@@ -73,7 +73,7 @@ def per_series(windows: DataFrame, k_target: int = 1, include_l0: bool = True, t
     schema = "series_id string, level int, i long, q double, ref long, nn long, d double, k long, to long, p long"
     dealt = windows.select("series_id", "i", "x").repartition("series_id").sortWithinPartitions("series_id", "i")
     both = settle(dealt.mapInArrow(run, schema))
-    return Hierarchy(both.where("q IS NOT NULL").select("series_id", "level", "i", "q", "ref"), both.where("nn IS NOT NULL").select("series_id", "level", "i", "nn", "d", "k", "to", "p"), {"strategy": "local"})
+    return Hierarchy(both.where("q IS NOT NULL").select("series_id", "level", "i", "q", "ref"), both.where("nn IS NOT NULL").select("series_id", "level", "i", "nn", "d", "k", "to", "p"), {"strategy": "local", "exact": not probes})
 
 
 def level_by_level(windows: DataFrame, nn: str = "auto", k_target: int = 1, include_l0: bool = True, tie: str = "printed", select: str = "root", max_levels: int | None = None, exclusion: int = 0, local: int = LOCAL_WINDOWS) -> Hierarchy:
@@ -82,10 +82,11 @@ def level_by_level(windows: DataFrame, nn: str = "auto", k_target: int = 1, incl
     When a level is small enough, the driver groups the rest of the hierarchy, and one last pass scores all windows
     against all remaining levels: these are nested, so each distance is evaluated once.
     """
-    windows = settle(windows.select("series_id", "i", "x"))
+    windows = windows.select("series_id", "i", "x")  # slices of settled chunks, cut anew where they are needed
+    meter = windows.sparkSession.sparkContext.accumulator(0)
     n = windows.count()
     m = len(windows.first()["x"]) if n else 0
-    stats = {"windows": n, "levels": [n], "strategies": [], "seconds": [], "pairs": 0.0, "approx_levels": 0, "stopped": "target"}
+    stats = {"windows": n, "levels": [n], "strategies": [], "seconds": [], "pairs": 0, "approx_levels": 0, "stopped": "target"}
     limit, level, refs, size = max_levels or most_levels(n), 0, windows, n
     scores, members = [], []
     ask = windows
@@ -95,10 +96,10 @@ def level_by_level(windows: DataFrame, nn: str = "auto", k_target: int = 1, incl
             break
         began = time.time()
         s = plan(n, size, m, nn, 0)
+        before = meter.value
         stats["strategies"].append(s.name)
-        stats["pairs"] += s.pairs
         stats["approx_levels"] += not s.exact
-        near = settle({**STRATEGIES, "graph": by_graph}[s.name](ask, refs, exclusion))
+        near = settle({**STRATEGIES, "graph": by_graph}[s.name](ask, refs, exclusion, meter=meter))
         if level == 0:
             if include_l0:
                 scores.append(near.select("series_id", F.lit(0).alias("level"), "i", F.col("d").alias("q"), F.col("nn").alias("ref")))
@@ -112,6 +113,7 @@ def level_by_level(windows: DataFrame, nn: str = "auto", k_target: int = 1, incl
         members.append(edges.join(degrees, ["series_id", "i"]).join(pointers, ["series_id", "i"]).join(parents, ["series_id", "i"]).select("series_id", F.lit(level).alias("level"), "i", "nn", "d", "k", "to", "p"))
         refs = settle(refs.join(grouping.select_refs(parents, refs, degrees, select), ["series_id", "i"], "left_semi"))
         size, level = refs.count(), level + 1
+        stats.setdefault("level_pairs", []).append(meter.value - before)
         stats["levels"].append(size)
         stats["seconds"].append(time.time() - began)
     began = time.time()
@@ -121,6 +123,8 @@ def level_by_level(windows: DataFrame, nn: str = "auto", k_target: int = 1, incl
         if tail.members is not None:
             members.append(tail.members)
     stats["seconds"].append(time.time() - began)
+    stats["pairs"] += meter.value  # of the levels that were joined; the last pass adds its own
+    stats["exact"] = not stats["approx_levels"]
     union = lambda parts, schema: _union(parts) if parts else windows.sparkSession.createDataFrame([], schema)
     return Hierarchy(union(scores, SCORES), union(members, MEMBERS), stats)
 
@@ -170,7 +174,7 @@ def finish(windows: DataFrame, refs: DataFrame, level: int, k_target: int, tie:
                     best, who = np.where(closer, q, best), np.where(closer, ref, who)
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.full(len(own), v, np.int32)), batch.column(1), pa.array(best), pa.array(who)], names=["series_id", "level", "i", "q", "ref"])
 
-    stats["pairs"] += float(stats["windows"]) * len(ids)
+    stats["pairs"] += stats["windows"] * len(ids)
     members = None
     if found:
         table = pa.concat_tables(found)
@@ -180,16 +184,21 @@ def finish(windows: DataFrame, refs: DataFrame, level: int, k_target: int, tie:
 
 
 def build(windows: DataFrame, nn: str = "auto", local: int = LOCAL_WINDOWS, **options) -> Hierarchy:
-    """Small series whole in a task each, large ones one after the other level by level; a strategy by name takes a single series."""
-    if nn == "auto":
-        large = [r[0] for r in windows.groupBy("series_id").agg(F.count("*").alias("n")).where((F.col("n") > local) & F.col("series_id").isNotNull()).select("series_id").collect()]
-        if not large:
-            return per_series(windows, **options)
-        small = windows.where(~F.coalesce(F.col("series_id").isin(large), F.lit(False)))
-        if not small.isEmpty() or len(large) > 1:
-            one_by_one = {x: level_by_level(windows.where(F.col("series_id") == x), nn, local=local, **options) for x in large}
-            parts = [per_series(small, **options), *one_by_one.values()]
-            return Hierarchy(_union([p.scores for p in parts]), _union([p.members for p in parts]), {"strategy": "mixed", "large": {x: p.stats for x, p in one_by_one.items()}})
-    if windows.select("series_id").distinct().limit(2).count() > 1:
-        raise ValueError("several series of which one is large: take them one by one")
-    return level_by_level(windows, nn, local=local, **options)
+    """Small series whole in a task each, large ones one after the other level by level. nn: auto or exact; approx or one of its forms; broadcast, blocks or join by name.
+
+    Small series of the approximate forms look into lists within their task. A form asked for by name takes a single series over the cluster whatever its size.
+    """
+    sizes = windows.groupBy("series_id").agg(F.count("*").alias("n"))
+    one_form = nn in ("broadcast", "blocks", "join", "pivot", "lsh", "graph", "exact")
+    large = [r[0] for r in sizes.where((F.col("n") > local) & F.col("series_id").isNotNull()).select("series_id").collect()]
+    if one_form and not large and sizes.limit(2).count() == 1:
+        return level_by_level(windows, nn, local=local, **options)
+    inside = {**options, "probes": PROBES if nn in APPROXIMATE else 0}
+    if not large:
+        return per_series(windows, **inside)
+    small = windows.where(~F.coalesce(F.col("series_id").isin(large), F.lit(False)))
+    one_by_one = {x: level_by_level(windows.where(F.col("series_id") == x), nn, local=local, **options) for x in large}
+    if len(large) == 1 and small.isEmpty():
+        return one_by_one[large[0]]
+    parts = [per_series(small, **inside), *one_by_one.values()]
+    return Hierarchy(_union([p.scores for p in parts]), _union([p.members for p in parts]), {"strategy": "mixed", "large": {x: p.stats for x, p in one_by_one.items()}})

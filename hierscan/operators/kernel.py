@@ -43,6 +43,71 @@ def nearest(x: np.ndarray, x_ids: np.ndarray, r: np.ndarray, r_ids: np.ndarray,
     return ref, np.sqrt(d), other, np.sqrt(e)
 
 
+@dataclass
+class Lists:
+    """References dealt into lists by their nearest pivot: rows in order of (list, id), and where each list begins."""
+
+    pivots: np.ndarray
+    ids: np.ndarray
+    rows: np.ndarray
+    begins: np.ndarray
+
+
+def pivots_of(ids: np.ndarray, rows: np.ndarray) -> np.ndarray:
+    """About sqrt(n) rows by a hash of their ids, so reruns agree."""
+    order = np.argsort((ids.astype(np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15), kind="stable")
+    return rows[order[: max(1, round(len(ids) ** 0.5))]]
+
+
+def nearest_pivot(rows: np.ndarray, pivots: np.ndarray) -> np.ndarray:
+    return np.concatenate([squared(rows[a : a + TILE], pivots).argmin(1) for a in range(0, len(rows), TILE)]) if len(rows) else np.zeros(0, np.int64)
+
+
+def lists_of(ids: np.ndarray, rows: np.ndarray, pivots: np.ndarray | None = None, own: np.ndarray | None = None) -> Lists:
+    pivots = pivots_of(ids, rows) if pivots is None else pivots
+    own = nearest_pivot(rows, pivots) if own is None else own
+    order = np.lexsort((ids, own))
+    return Lists(pivots, ids[order], rows[order], np.searchsorted(own[order], np.arange(len(pivots) + 1)))
+
+
+def probed(x: np.ndarray, x_ids: np.ndarray, lists: Lists, probes: int, exclusion: int = 0) -> tuple[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray], int]:
+    """What nearest gives, from the references in the lists of the `probes` nearest pivots, and the number of distances. What finds no other reference is compared with all."""
+    n, none = len(x), np.iinfo(np.int64).max
+    ref, d, other, e = np.full(n, none), np.full(n, np.inf), np.full(n, none), np.full(n, np.inf)
+    k = len(lists.pivots)
+    near = squared(x, lists.pivots)
+    asked = np.argpartition(near, min(probes, k) - 1, axis=1)[:, : min(probes, k)]
+    pairs = n * k
+    order = np.argsort(asked, axis=None, kind="stable")
+    which, rows = asked.ravel()[order], order // asked.shape[1]
+    cuts = np.searchsorted(which, np.arange(k + 1))
+    for c in range(k):
+        a, b = lists.begins[c], lists.begins[c + 1]
+        at = rows[cuts[c] : cuts[c + 1]]
+        if a == b or not len(at):
+            continue
+        ids = lists.ids[a:b]
+        for p in range(0, len(at), 4 * TILE):
+            q = at[p : p + 4 * TILE]
+            s = squared(x[q], lists.rows[a:b])
+            pairs += s.size
+            for out_id, out_d, away in ((ref, d, False), (other, e, True)):
+                if away:
+                    s[np.abs(x_ids[q, None] - ids[None]) <= exclusion] = np.inf
+                j = s.argmin(1)
+                best = s[np.arange(len(q)), j]
+                closer = (best < out_d[q]) | (best == out_d[q]) & (ids[j] < out_id[q]) & np.isfinite(best)
+                out_id[q], out_d[q] = np.where(closer, ids[j], out_id[q]), np.where(closer, best, out_d[q])
+    alone = np.flatnonzero(other == none)
+    ref[ref == none], other[other == none], d, e = -1, -1, np.sqrt(d), np.sqrt(e)
+    if len(alone) and len(lists.ids):
+        by_id = np.argsort(lists.ids)
+        for out, found in zip((ref, d, other, e), nearest(x[alone], x_ids[alone], lists.rows[by_id], lists.ids[by_id], exclusion)):
+            out[alone] = found
+        pairs += len(alone) * len(lists.ids)
+    return (ref, d, other, e), pairs
+
+
 def group(ids: np.ndarray, nn: np.ndarray, tie: str = "printed") -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """In-degrees, pointers and roots (as ids) from each member's nearest other; ids ascend."""
     at = np.searchsorted(ids, nn)
@@ -87,10 +152,11 @@ def most_levels(n: int) -> int:
     return 4 * max(1, math.ceil(math.log2(max(2, n))))
 
 
-def hierarchy(x: np.ndarray, ids: np.ndarray, k_target: int = 1, include_l0: bool = True, tie: str = "printed", select: str = "root", max_levels: int | None = None, start: np.ndarray | None = None, exclusion: int = 0) -> tuple[list[Level], list[tuple[int, np.ndarray, np.ndarray]], str]:
+def hierarchy(x: np.ndarray, ids: np.ndarray, k_target: int = 1, include_l0: bool = True, tie: str = "printed", select: str = "root", max_levels: int | None = None, start: np.ndarray | None = None, exclusion: int = 0, probes: int = 0) -> tuple[list[Level], list[tuple[int, np.ndarray, np.ndarray]], str]:
     """The levels, the scores (level, q, nearest reference) of all windows, and why it stopped.
 
     start: ids of the references to begin with, if the first levels were done elsewhere; there is no level 0 then.
+    probes: 0 for exact neighbours, else lists that each window looks into.
     """
     if k_target < 1:
         raise ValueError("k_target is at least 1")
@@ -101,12 +167,16 @@ def hierarchy(x: np.ndarray, ids: np.ndarray, k_target: int = 1, include_l0: boo
     rows = np.arange(len(ids)) if start is None else np.array([place[int(v)] for v in start], np.int64)
     if start is None and len(ids) == 1 and include_l0:
         scores.append((0, np.zeros(1), ids.copy()))
-    level = 0
+    level, again = 0, None
     while len(members) > k_target:
         if level >= limit:
             why = "max_levels"
             break
-        _, _, nn, d = nearest(x[rows], members, x[rows], members, exclusion)
+        near = (lambda q, q_ids: probed(q, q_ids, lists_of(members, x[rows]), probes, exclusion)[0]) if probes and len(members) >= 64 else (lambda q, q_ids: nearest(q, q_ids, x[rows], members, exclusion))  # noqa: B023
+        if level and probes:  # one search gave the scores and the next grouping
+            nn, d = again[2][rows], again[3][rows]
+        else:
+            _, _, nn, d = near(x[rows], members)
         if (nn < 0).any():
             why = "no neighbour"
             break
@@ -117,6 +187,10 @@ def hierarchy(x: np.ndarray, ids: np.ndarray, k_target: int = 1, include_l0: boo
         members = choose(members, x[rows], root, k, select)
         rows = np.searchsorted(ids, members)
         level += 1
-        ref, q, _, _ = nearest(x, ids, x[rows], members)
+        if probes:
+            again = probed(x, ids, lists_of(members, x[rows]), probes, exclusion)[0] if len(members) >= 64 else nearest(x, ids, x[rows], members, exclusion)
+            ref, q = again[:2]
+        else:
+            ref, q, _, _ = nearest(x, ids, x[rows], members)
         scores.append((level, q, ref))
     return levels, scores, why

@@ -1,7 +1,7 @@
 """Nearest-window joins. Each gives, per window: ref and q (nearest reference, itself allowed), nn and d (nearest other reference).
 
-Equal distances go to the smaller id. Windows and references have series_id, i, x; the strategies other than the plain
-join are for one series.
+Equal distances go to the smaller id. Windows and references have series_id, i, x, and a window meets references of its own
+series only, in every strategy. `meter`, an accumulator, counts the distances that were evaluated.
 """
 
 from __future__ import annotations
@@ -10,17 +10,18 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark.accumulators import Accumulator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hierscan.functions.columns import l2
-from hierscan.operators.kernel import nearest
+from hierscan.operators.kernel import Lists, lists_of, nearest, nearest_pivot, probed
 from hierscan.plans.lineage import settle
 from hierscan.plans.nearest import BROADCAST_BYTES
 
 FOUND = "series_id string, i long, ref long, q double, nn long, d double"
 #: Pairs that the plain join may evaluate, references in a block, lists that a window probes, references in a list before it is split.
-JOIN_PAIRS, BLOCK, PROBES, LIST_SIZE = 20_000_000, 8_192, 8, 20_000
+JOIN_PAIRS, BLOCK, PROBES, LIST_SIZE = 20_000_000, 8_192, 48, 20_000
 
 
 def rows_of(table: pa.RecordBatch | pa.Table, column: str = "x") -> np.ndarray:
@@ -36,7 +37,7 @@ def found(series: pa.Array, i: np.ndarray, ref: np.ndarray, q: np.ndarray, nn: n
     return pa.RecordBatch.from_arrays([series, pa.array(i), hide(ref, ref), hide(q, ref), hide(nn, nn), hide(d, nn)], names=["series_id", "i", "ref", "q", "nn", "d"])
 
 
-def by_join(windows: DataFrame, refs: DataFrame, exclusion: int = 0, pairs: int = JOIN_PAIRS) -> DataFrame:
+def by_join(windows: DataFrame, refs: DataFrame, exclusion: int = 0, pairs: int = JOIN_PAIRS, meter: Accumulator | None = None) -> DataFrame:
     """Plain equi-join on the series with distances in built-in functions; refuses more pairs than allowed."""
     a = windows.groupBy("series_id").agg(F.count("*").alias("n"))
     b = refs.groupBy("series_id").agg(F.count("*").alias("r"))
@@ -59,16 +60,43 @@ def local_refs(refs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return table.column("i").to_numpy().astype(np.int64), rows_of(table)
 
 
-def by_broadcast(windows: DataFrame, refs: DataFrame, exclusion: int = 0) -> DataFrame:
-    """References in a broadcast of checked size; each task compares its windows with them in tiles. No shuffle."""
-    shared = windows.sparkSession.sparkContext.broadcast(local_refs(refs))
+def collected(refs: DataFrame, *more: str) -> dict[str | None, pa.Table]:
+    """References on the driver by series, with the columns i, x and more; refused beyond BROADCAST_BYTES."""
+    n = refs.count()
+    width = len(refs.first()["x"]) if n else 0
+    if n * width * 8 > BROADCAST_BYTES:
+        raise ValueError("references are too large to broadcast; take blocks or pivot")
+    table = refs.select("series_id", "i", "x", *more).toArrow().sort_by([("series_id", "ascending"), ("i", "ascending")]).combine_chunks()
+    return {key: part for key, part in runs(table)}
+
+
+def runs(table: pa.Table | pa.RecordBatch) -> Iterator[tuple[str | None, pa.Table | pa.RecordBatch]]:
+    """Stretches of rows of one series."""
+    if not table.num_rows:
+        return
+    column = table.column("series_id")
+    column = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
+    coded = column.dictionary_encode()
+    codes = coded.indices.fill_null(-1).to_numpy()
+    edges = [0, *(np.flatnonzero(codes[1:] != codes[:-1]) + 1).tolist(), len(codes)]
+    for a, b in zip(edges, edges[1:]):
+        yield column[a].as_py(), table.slice(a, b - a)
+
+
+def by_broadcast(windows: DataFrame, refs: DataFrame, exclusion: int = 0, meter: Accumulator | None = None) -> DataFrame:
+    """References in a broadcast of checked size; each task compares its windows with them in tiles. No shuffle. Windows of a series without references give no row."""
+    held = {key: (t.column("i").to_numpy().astype(np.int64), rows_of(t)) for key, t in collected(refs).items()}
+    shared = windows.sparkSession.sparkContext.broadcast(held)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        r_ids, r = shared.value
         for batch in batches:
-            if batch.num_rows:
-                ids = batch.column(1).to_numpy()
-                yield found(batch.column(0), ids, *nearest(rows_of(batch), ids, r, r_ids, exclusion))
+            for key, part in runs(batch):
+                if key in shared.value:
+                    r_ids, r = shared.value[key]
+                    ids = part.column(1).to_numpy()
+                    if meter is not None:
+                        meter.add(len(ids) * len(r_ids))
+                    yield found(part.column(0), ids, *nearest(rows_of(part), ids, r, r_ids, exclusion))
 
     return windows.select("series_id", "i", "x").mapInArrow(run, FOUND)
 
@@ -80,76 +108,133 @@ def merged(parts: DataFrame) -> DataFrame:
     return best.select("series_id", "i", F.col("a.j").alias("ref"), F.col("a.d").alias("q"), F.col("o.j").alias("nn"), F.col("o.d").alias("d"))
 
 
-def compared(key: list[str], windows: DataFrame, refs: DataFrame, exclusion: int) -> DataFrame:
-    """Partial results of windows against the references of the same key."""
+def compared(key: list[str], windows: DataFrame, refs: DataFrame, exclusion: int, meter: Accumulator | None = None) -> DataFrame:
+    """Partial results of windows against the references of the same key, which begins with series_id."""
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows or not right.num_rows:
             return pa.Table.from_batches([], schema=found(pa.array([], pa.string()), *(np.zeros(0, t) for t in (np.int64, np.int64, float, np.int64, float))).schema)
+        if meter is not None:
+            meter.add(left.num_rows * right.num_rows)
         right = right.sort_by("j")
         ids = left.column("i").to_numpy()
         series = left.column("series_id").combine_chunks()
         return pa.Table.from_batches([found(series if isinstance(series, pa.Array) else series.chunk(0), ids, *nearest(rows_of(left), ids, rows_of(right, "y"), right.column("j").to_numpy(), exclusion))])
 
-    other = refs.select(*key, F.col("i").alias("j"), F.col("x").alias("y"))  # both sides may come from one frame
-    return windows.groupBy(*key).cogroup(other.groupBy(*key)).applyInArrow(run, FOUND)
+    other = refs.select(*(F.col(k).alias(f"_{k}") for k in key), F.col("i").alias("j"), F.col("x").alias("y"))  # both sides may come from one frame
+    return windows.groupBy(*key).cogroup(other.groupBy(*(f"_{k}" for k in key))).applyInArrow(run, FOUND)
+
+
+def sizes_of(windows: DataFrame, refs: DataFrame) -> DataFrame:
+    """series_id, n and r: the windows and references of each series that has both."""
+    a = windows.groupBy("series_id").agg(F.count("*").alias("n"))
+    b = refs.groupBy(F.col("series_id").alias("_s")).agg(F.count("*").alias("r"))
+    return settle(a.join(b, F.col("series_id").eqNullSafe(F.col("_s"))).drop("_s"))
+
+
+def with_sizes(df: DataFrame, sizes: DataFrame) -> DataFrame:
+    other = sizes.withColumnRenamed("series_id", "_s")
+    return df.join(other, F.col("series_id").eqNullSafe(F.col("_s"))).drop("_s")
+
+
+def by_blocks(windows: DataFrame, refs: DataFrame, exclusion: int = 0, block: int = BLOCK, meter: Accumulator | None = None) -> DataFrame:
+    """Exact, for references of any number: both sides of a series are cut into blocks, each pair of blocks is a group of its own, partial results are merged."""
+    sizes = sizes_of(windows, refs)
+    blocks = lambda c: F.ceil(F.col(c) / block).cast("long")
+    every = lambda c: F.explode(F.sequence(F.lit(0).cast("long"), blocks(c) - 1))
+    w = with_sizes(windows.select("series_id", "i", "x"), sizes).select("series_id", "i", "x", F.pmod(F.xxhash64("i"), blocks("n")).alias("wb"), every("r").alias("rb"))
+    s = with_sizes(refs.select("series_id", "i", "x"), sizes).select("series_id", "i", "x", F.pmod(F.xxhash64("i", F.lit(1)), blocks("r")).alias("rb"), every("n").alias("wb"))
+    return merged(compared(["series_id", "wb", "rb"], w, s, exclusion, meter))
 
 
-def by_blocks(windows: DataFrame, refs: DataFrame, exclusion: int = 0, block: int = BLOCK) -> DataFrame:
-    """Exact, for references of any number: both sides are cut into blocks, each pair of blocks is a group of its own, partial results are merged."""
-    n, r = max(1, -(-windows.count() // block)), max(1, -(-refs.count() // block))
-    w = windows.select("series_id", "i", "x", F.pmod(F.xxhash64("i"), F.lit(n)).alias("wb"), F.explode(F.sequence(F.lit(0), F.lit(r - 1)).cast("array<bigint>")).alias("rb"))
-    s = refs.select("i", "x", F.pmod(F.xxhash64("i", F.lit(1)), F.lit(r)).alias("rb"), F.explode(F.sequence(F.lit(0), F.lit(n - 1)).cast("array<bigint>")).alias("wb"))
-    return merged(compared(["wb", "rb"], w, s, exclusion))
+def pivots(refs: DataFrame, sizes: DataFrame) -> dict[str | None, np.ndarray]:
+    """Rows of about sqrt(R) references of each series, by hash, so reruns agree; at least one of each."""
+    share = F.pmod(F.xxhash64("i", F.lit(7)), F.lit(1_000_003)) / 1_000_003.0
+    least = refs.groupBy(F.col("series_id").alias("_t")).agg(F.min("i").alias("_first"))
+    own = with_sizes(refs.select("series_id", "i", "x"), sizes).join(least, F.col("series_id").eqNullSafe(F.col("_t")))
+    chosen = own.where((share < 1 / F.sqrt("r")) | (F.col("i") == F.col("_first"))).select("series_id", "i", "x")
+    return {key: rows_of(t) for key, t in collected(chosen).items()}
 
 
-def by_pivot(windows: DataFrame, refs: DataFrame, exclusion: int = 0, probes: int = PROBES, pivots: int | None = None, list_size: int = LIST_SIZE) -> DataFrame:
-    """Approximate: references are listed by their nearest of about sqrt(R) pivots; a window is compared with the lists of its `probes` nearest pivots.
+def by_pivot(windows: DataFrame, refs: DataFrame, exclusion: int = 0, probes: int = PROBES, list_size: int = LIST_SIZE, meter: Accumulator | None = None, shuffle: bool = False) -> DataFrame:
+    """Approximate: references are listed by their nearest of about sqrt(R) pivots of their series; a window is compared with the lists of its `probes` nearest pivots.
 
-    Pivots are taken by hash, so reruns agree. Lists above list_size are split. Windows that find no other reference are
-    compared with all of them.
+    Lists of up to BROADCAST_BYTES go to the tasks as they are, and windows stay where they are; larger ones (or `shuffle`)
+    meet the windows by list, those above list_size split. Windows that find no other reference are compared with all.
     """
-    context, n = windows.sparkSession.sparkContext, refs.count()
-    k = min(n, pivots or max(1, round(n**0.5)))
-    centres = refs.select("i", "x").orderBy(F.xxhash64("i", F.lit(7)), "i").limit(k)
-    shared = context.broadcast(local_refs(centres)[1])
+    context, sizes = windows.sparkSession.sparkContext, sizes_of(windows, refs)
+    shared = context.broadcast(pivots(refs, sizes))
 
-    def lists(batches: Iterator[pa.RecordBatch], probes: int) -> Iterator[pa.RecordBatch]:
+    def listed(batches: Iterator[pa.RecordBatch], probes: int) -> Iterator[pa.RecordBatch]:
         from hierscan.operators.kernel import squared
 
         for batch in batches:
-            if batch.num_rows:
-                x = rows_of(batch)
-                near = np.concatenate([np.argsort(squared(x[a : a + 1024], shared.value), axis=1, kind="stable")[:, :probes] for a in range(0, len(x), 1024)])
-                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(list(near.astype(np.int64)), pa.list_(pa.int64()))], names=[*batch.schema.names, "lists"])
+            for key, part in runs(batch):
+                if key in shared.value:
+                    x, p = rows_of(part), shared.value[key]
+                    k = min(probes, len(p))
+                    near = nearest_pivot(x, p)[:, None] if probes == 1 else np.concatenate([np.argpartition(squared(x[a : a + 1024], p), k - 1, axis=1)[:, :k] for a in range(0, len(x), 1024)])
+                    if meter is not None:
+                        meter.add(len(x) * len(p))
+                    yield pa.RecordBatch.from_arrays([*part.columns, pa.array(list(near.astype(np.int64)), pa.list_(pa.int64()))], names=[*part.schema.names, "lists"])
 
     schema = "series_id string, i long, x array<double>, lists array<long>"
-    own = refs.select("series_id", "i", "x").mapInArrow(lambda b: lists(b, 1), schema).select("i", "x", F.col("lists")[0].alias("list"))
-    sizes = own.groupBy("list").agg(F.ceil(F.count("*") / list_size).cast("long").alias("parts"))  # at most k rows
-    own = own.join(F.broadcast(sizes), "list").select("list", F.pmod(F.xxhash64("i"), "parts").alias("part"), "i", "x")
-    asked = windows.select("series_id", "i", "x").mapInArrow(lambda b: lists(b, min(probes, k)), schema).select("series_id", "i", "x", F.explode("lists").alias("list"))
-    asked = asked.join(F.broadcast(sizes), "list").withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
-    best = settle(merged(compared(["list", "part"], asked.select("series_id", "i", "x", "list", "part"), own, exclusion)))
-    alone = windows.join(best.where("nn IS NOT NULL").select("series_id", "i"), ["series_id", "i"], "left_anti")
-    if n < 2 or alone.isEmpty():
-        return best
-    return best.where("nn IS NOT NULL").unionByName(by_blocks(alone, refs, exclusion))
-
-
-def by_lsh(windows: DataFrame, refs: DataFrame, exclusion: int = 0, tables: int = 4, seed: int = 11) -> DataFrame:
-    """Approximate, by random projection buckets; windows left without another reference go through the pivots."""
+    own = refs.select("series_id", "i", "x").mapInArrow(lambda b: listed(b, 1), schema).select("series_id", "i", "x", F.col("lists")[0].alias("list"))
+    m = len(refs.first()["x"]) if not refs.isEmpty() else 0
+    if not shuffle and (sizes.agg(F.sum("r")).first()[0] or 0) * m * 8 <= BROADCAST_BYTES:
+        held: dict[str | None, Lists] = {}
+        for key, t in collected(own, "list").items():
+            held[key] = lists_of(t.column("i").to_numpy().astype(np.int64), rows_of(t), shared.value[key], t.column("list").to_numpy())
+        index = context.broadcast(held)
+
+        def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for key, part in runs(batch):
+                    if key in index.value:
+                        ids = part.column(1).to_numpy()
+                        best, pairs = probed(rows_of(part), ids, index.value[key], probes, exclusion)
+                        if meter is not None:
+                            meter.add(pairs)
+                        yield found(part.column(0), ids, *best)
+
+        return windows.select("series_id", "i", "x").mapInArrow(look, FOUND)
+    parts = own.groupBy("series_id", "list").agg(F.ceil(F.count("*") / list_size).cast("long").alias("parts")).withColumnRenamed("series_id", "_s")
+    parts = settle(parts)
+    same = F.col("series_id").eqNullSafe(F.col("_s"))
+    own = own.join(parts.withColumnRenamed("list", "_l"), same & (F.col("list") == F.col("_l"))).select("series_id", "list", F.pmod(F.xxhash64("i"), "parts").alias("part"), "i", "x")
+    asked = windows.select("series_id", "i", "x").mapInArrow(lambda b: listed(b, probes), schema).select("series_id", "i", "x", F.explode("lists").alias("list"))
+    asked = asked.join(parts.withColumnRenamed("list", "_l"), same & (F.col("list") == F.col("_l"))).withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
+    return completed(settle(merged(compared(["series_id", "list", "part"], asked.select("series_id", "i", "x", "list", "part"), own, exclusion, meter))), windows, refs, exclusion, meter)
+
+
+def completed(best: DataFrame, windows: DataFrame, refs: DataFrame, exclusion: int, meter: Accumulator | None) -> DataFrame:
+    """The results, and for windows without another reference those of a comparison with all."""
+    there = best.where("nn IS NOT NULL")
+    gone = there.select(F.col("series_id").alias("_s"), F.col("i").alias("_i"))
+    alone = settle(windows.select("series_id", "i", "x").join(gone, F.col("series_id").eqNullSafe(F.col("_s")) & (F.col("i") == F.col("_i")), "left_anti"))
+    return best if alone.isEmpty() else there.unionByName(by_blocks(alone, refs, exclusion, meter=meter))
+
+
+def by_lsh(windows: DataFrame, refs: DataFrame, exclusion: int = 0, tables: int = 12, seed: int = 11, list_size: int = LIST_SIZE, meter: Accumulator | None = None) -> DataFrame:
+    """Approximate, by buckets of random projections; common buckets are split, pairs are compared within tasks. Windows left without another reference are compared with all."""
     from pyspark.ml.feature import BucketedRandomProjectionLSH
-    from pyspark.ml.functions import array_to_vector
-
-    scale = refs.select(F.sqrt(F.avg(F.expr("aggregate(x, 0D, (s, v) -> s + v * v)")))).first()[0] or 1.0
-    a, b = (df.select("series_id", "i", array_to_vector("x").alias("f")) for df in (windows, refs))
-    model = BucketedRandomProjectionLSH(inputCol="f", outputCol="h", bucketLength=max(1e-9, scale / 4), numHashTables=tables, seed=seed).fit(b)
-    pairs = model.approxSimilarityJoin(a, b, float("inf"), distCol="d")
-    parts = pairs.select(F.col("datasetA.series_id"), F.col("datasetA.i").alias("i"), F.col("datasetB.i").alias("j"), "d")
-    own = F.abs(F.col("j") - F.col("i")) > exclusion
-    best = settle(merged(parts.select("series_id", "i", F.col("j").alias("ref"), F.col("d").alias("q"), F.when(own, F.col("j")).alias("nn"), F.when(own, F.col("d")).alias("d"))))
-    alone = windows.join(best.where("nn IS NOT NULL").select("series_id", "i"), ["series_id", "i"], "left_anti")
-    return best.where("nn IS NOT NULL").unionByName(by_pivot(alone, refs, exclusion)) if not alone.isEmpty() else best
+    from pyspark.ml.functions import array_to_vector, vector_to_array
+
+    mean = lambda f: F.avg(F.expr(f"aggregate(x, 0D, (s, v) -> s + {f}) / size(x)"))
+    row = refs.agg(mean("v").alias("a"), mean("v * v").alias("b"), F.max(F.size("x")).alias("m")).first()
+    spread = max(0.0, (row["b"] or 0.0) - (row["a"] or 0.0) ** 2) ** 0.5 or 1.0  # projections on unit vectors spread as single values do
+    model = BucketedRandomProjectionLSH(inputCol="f", outputCol="h", bucketLength=spread, numHashTables=tables, seed=seed).fit(refs.limit(1).select(array_to_vector("x").alias("f")))
+
+    def bucketed(df: DataFrame) -> DataFrame:
+        hashed = model.transform(df.select("series_id", "i", "x", array_to_vector("x").alias("f"))).select("series_id", "i", "x", F.posexplode("h").alias("table", "v"))
+        return hashed.select("series_id", "i", "x", F.concat_ws(":", "table", vector_to_array("v")[0].cast("long")).alias("list"))
+
+    own = bucketed(refs)
+    parts = settle(own.groupBy(F.col("series_id").alias("_s"), F.col("list").alias("_l")).agg(F.ceil(F.count("*") / list_size).cast("long").alias("parts")))
+    same = F.col("series_id").eqNullSafe(F.col("_s")) & (F.col("list") == F.col("_l"))
+    own = own.join(parts, same).select("series_id", "list", F.pmod(F.xxhash64("i"), "parts").alias("part"), "i", "x")
+    asked = bucketed(windows).join(parts, same).withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
+    return completed(settle(merged(compared(["series_id", "list", "part"], asked.select("series_id", "i", "x", "list", "part"), own, exclusion, meter))), windows, refs, exclusion, meter)
 
 
 STRATEGIES = {"join": by_join, "broadcast": by_broadcast, "blocks": by_blocks, "pivot": by_pivot, "lsh": by_lsh}

@@ -66,15 +66,26 @@ def overlap_average(windows: DataFrame, points: DataFrame, m: int, value: str =
     return dealt.select("series_id", "t", "_own", "_chunk", F.avg("_s").over(frame).alias("z")).where("_own = _chunk").select("series_id", "t", "z")
 
 
-def ensemble(z: DataFrame, starts: DataFrame, points: DataFrame, m: int, how: str = "mean") -> DataFrame:
-    """Late fusion: a timeline for each level, standardised, then combined by mean or max."""
-    if how not in ("mean", "max"):
-        raise ValueError("how: mean or max")
+def ensemble(z: DataFrame, starts: DataFrame, points: DataFrame, m: int, how: str = "mean", share: float = 0.9) -> DataFrame:
+    """Late fusion: a timeline for each level, standardised, then combined point by point.
+
+    mean; max; aom, the average of the maxima of even and of odd levels; moa, the larger of the averages of even and of odd
+    levels; thresh, the mean of what lies above the level's quantile `share`, less that quantile.
+    """
+    if how not in ("mean", "max", "aom", "moa", "thresh"):
+        raise ValueError("how: mean, max, aom, moa or thresh")
     keyed = z.join(starts, ["series_id", "i"]).withColumn("series_id", F.concat_ws("\u0001", "series_id", "level"))
     levels = z.select("series_id", "level").distinct()
-    grid = points.select("series_id", "t").join(F.broadcast(levels), "series_id").select(F.concat_ws("\u0001", "series_id", "level").alias("series_id"), "t")
+    grid = points.select("series_id", "t").join(levels, "series_id").select(F.concat_ws("\u0001", "series_id", "level").alias("series_id"), "t")
     lines = overlap_average(keyed, grid, m, "z").withColumn("level", F.element_at(F.split("series_id", "\u0001"), -1).cast("int"))
     lines = lines.select(F.expr("substring(series_id, 1, length(series_id) - 1 - length(level))").alias("series_id"), "level", "t", "z").where("z IS NOT NULL")
     stats = lines.groupBy("series_id", "level").agg(F.avg("z").alias("mu"), F.stddev_pop("z").alias("sigma"))
-    scaled = lines.join(stats, ["series_id", "level"]).select("series_id", "t", F.when(F.col("sigma") > 0, (F.col("z") - F.col("mu")) / F.col("sigma")).otherwise(0.0).alias("z"))
-    return scaled.groupBy("series_id", "t").agg((F.avg("z") if how == "mean" else F.max("z")).alias("z"))
+    scaled = lines.join(stats, ["series_id", "level"]).select("series_id", "level", "t", F.when(F.col("sigma") > 0, (F.col("z") - F.col("mu")) / F.col("sigma")).otherwise(0.0).alias("z"))
+    if how in ("mean", "max"):
+        return scaled.groupBy("series_id", "t").agg((F.avg("z") if how == "mean" else F.max("z")).alias("z"))
+    if how == "thresh":
+        cuts = scaled.groupBy("series_id", "level").agg(F.percentile("z", F.lit(share)).alias("cut"))
+        return scaled.join(cuts, ["series_id", "level"]).groupBy("series_id", "t").agg(F.avg(F.greatest(F.lit(0.0), F.col("z") - F.col("cut"))).alias("z"))
+    inner, outer = (F.max, F.avg) if how == "aom" else (F.avg, F.max)
+    halves = scaled.groupBy("series_id", "t", (F.col("level") % 2).alias("h")).agg(inner("z").alias("z"))
+    return halves.groupBy("series_id", "t").agg(outer("z").alias("z"))

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from hierscan.plans.lineage import settle
+
 POINTS_PER_CHUNK = 65_536
 
 
@@ -23,10 +25,11 @@ def vectors(series: DataFrame) -> DataFrame:
     return packed.select("series_id", "t", F.col("c.v").alias("v"))
 
 
-def slide(series: DataFrame, m: int, stride: int = 1, tail: str = "drop", points: int = POINTS_PER_CHUNK) -> DataFrame:
+def slide(series: DataFrame, m: int, stride: int = 1, tail: str = "drop", points: int = POINTS_PER_CHUNK, keep: bool = False) -> DataFrame:
     """series_id, i, start, x: window i covers t = start ... start + m - 1. Windows with a null or a number that isn't finite are left out.
 
     tail="anchor" adds a last window that ends with the series if the stride leaves points uncovered. Shorter series than m have no window.
+    keep: settle the chunks, so that windows are cut again from them in each use and never written themselves.
     """
     multi = "channel" in series.columns and series.where("channel > 0").limit(1).count() > 0
     source = vectors(series) if multi else series
@@ -34,6 +37,7 @@ def slide(series: DataFrame, m: int, stride: int = 1, tail: str = "drop", points
     if tail == "anchor":
         ends = source.groupBy("series_id").agg((F.max("t") + 1 - m).alias("anchor"))
         chunks = chunks.join(ends, "series_id")
+    chunks = settle(chunks) if keep else chunks
     first = F.col("chunk_id") * points
     last = F.least(first + points - 1, F.col("t0") + F.size("xs") - m)
     starts = F.when(last >= first, F.expr(f"filter(sequence(chunk_id * {points}, least(chunk_id * {points} + {points - 1}, t0 + size(xs) - {m})), s -> s % {stride} = 0 OR {'s = anchor' if tail == 'anchor' else 'false'})"))

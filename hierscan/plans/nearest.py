@@ -4,27 +4,27 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-#: Windows of a series that one task finishes by itself; windows up to which neighbours are exact; bytes of references that are broadcast.
-LOCAL_WINDOWS, EXACT_WINDOWS, BROADCAST_BYTES = 20_000, 200_000, 256 << 20
+#: Windows of a series that one task finishes by itself; bytes of references that are broadcast.
+LOCAL_WINDOWS, BROADCAST_BYTES = 20_000, 256 << 20
 
 
 @dataclass(frozen=True)
 class Strategy:
     name: str
     exact: bool
-    pairs: float
     why: str
 
 
-def plan(n: int, refs: int, m: int, nn: str = "auto", local: int = LOCAL_WINDOWS, exact: int = EXACT_WINDOWS) -> Strategy:
-    """Strategy for n windows of width m against refs references: local, broadcast, blocks or pivot."""
+APPROXIMATE = ("approx", "pivot", "lsh", "graph")
+
+
+def plan(n: int, refs: int, m: int, nn: str = "auto", local: int = LOCAL_WINDOWS) -> Strategy:
+    """Strategy for n windows of width m against refs references. Only those asked for by name are approximate: "auto" and "exact" are exact at any size."""
     fits = refs * m * 8 <= BROADCAST_BYTES
-    if nn in ("pivot", "lsh", "graph"):
-        return Strategy(nn, False, n * refs**0.5 * 9, "asked for")
+    if nn in APPROXIMATE:
+        return Strategy("pivot" if nn == "approx" else nn, False, "asked for")
     if nn in ("broadcast", "blocks", "join"):
-        return Strategy(nn, True, n * refs, "asked for")
+        return Strategy(nn, True, "asked for")
     if nn == "auto" and n <= local:
-        return Strategy("local", True, n * refs, "a task finishes the whole series")
-    if nn == "exact" or n <= exact or refs <= local:
-        return Strategy("broadcast" if fits else "blocks", True, n * refs, "references fit into a broadcast" if fits else "references are too large to broadcast")
-    return Strategy("pivot", False, n * refs**0.5 * 9, "too many pairs for exact neighbours")
+        return Strategy("local", True, "a task finishes the whole series")
+    return Strategy("broadcast" if fits else "blocks", True, "references fit into a broadcast" if fits else "references are too large to broadcast")

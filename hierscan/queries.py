@@ -285,6 +285,29 @@ def hrd_ensemble_max(spark, d):
     return line(hrd(spark, d, fuse="ensemble:max"))
 
 
+HALVES = ", sc2 AS (SELECT series_id, level, t, CASE WHEN sd > 0 THEN (v - mu) / sd ELSE 0 END AS v FROM et JOIN es USING (series_id, level) WHERE v IS NOT NULL)"
+
+
+@query(O.detector(more=ENSEMBLE + HALVES, final="SELECT p.series_id, p.t, round(avg(h.v), 6) AS z FROM (SELECT DISTINCT series_id, t FROM sc2) p JOIN (SELECT series_id, t, level % 2 AS half, max(v) AS v FROM sc2 GROUP BY ALL) h USING (series_id, t) GROUP BY ALL"))
+def hrd_ensemble_aom(spark, d):
+    return line(hrd(spark, d, fuse="ensemble:aom"))
+
+
+@query(O.detector(more=ENSEMBLE + HALVES, final="SELECT series_id, t, round(max(v), 6) AS z FROM (SELECT series_id, t, level % 2 AS half, avg(v) AS v FROM sc2 GROUP BY ALL) GROUP BY ALL"))
+def hrd_ensemble_moa(spark, d):
+    return line(hrd(spark, d, fuse="ensemble:moa"))
+
+
+@query(O.detector(more=ENSEMBLE + HALVES + ", cuts AS (SELECT series_id, level, quantile_cont(v, 0.9) AS cut FROM sc2 GROUP BY ALL)", final="SELECT series_id, t, round(avg(greatest(0, v - cut)), 6) AS z FROM sc2 JOIN cuts USING (series_id, level) GROUP BY ALL"))
+def hrd_ensemble_thresh(spark, d):
+    return line(hrd(spark, d, fuse="ensemble:thresh"))
+
+
+@query(O.detector(final="SELECT f.series_id, f.i, w.start, round(f.s, 6) AS s, f.argmax_level, round(sc.q, 6) AS q, sc.ref FROM fused f JOIN w USING (series_id, i) JOIN sc ON sc.series_id = f.series_id AND sc.i = f.i AND sc.level = f.argmax_level WHERE w.start <= 100 AND w.start > 84"))
+def explain_point_hourly(spark, d):
+    return hrd(spark, d).explain_point(100).select("series_id", "i", "start", r6("s"), "argmax_level", r6("q"), "ref")
+
+
 @query(O.detector(final="SELECT series_id, i, round(avg(m), 6) AS s FROM (SELECT series_id, i, level % 2 AS h, max(z) AS m FROM z GROUP BY ALL) GROUP BY ALL"))
 def hrd_average_of_maxima(spark, d):
     return hrd(spark, d, fuse="aom").window_scores.select("series_id", "i", r6("s"))

@@ -102,6 +102,12 @@ def orders_daily(spark: SparkSession, sf_dir: str, how: str = "zero") -> DataFra
     return fill_gaps(make_series(load(spark, sf_dir, "orders"), F.col("o_orderdate"), cents("o_totalprice"), "day"), how)
 
 
+def orders_by_nation_names(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Customers with the names of their nation and region."""
+    nations = load(spark, sf_dir, "nation").join(F.broadcast(load(spark, sf_dir, "region")), F.col("n_regionkey") == F.col("r_regionkey")).select("n_nationkey", "n_name", "r_name", "r_regionkey")
+    return load(spark, sf_dir, "customer").select("c_custkey", "c_nationkey").join(F.broadcast(nations), F.col("c_nationkey") == F.col("n_nationkey"))
+
+
 def orders_by_nation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Orders with the names of their customer's nation and region; the dimensions are of fixed size."""
     nations = load(spark, sf_dir, "nation").join(F.broadcast(load(spark, sf_dir, "region")), F.col("n_regionkey") == F.col("r_regionkey")).select("n_nationkey", "n_name", "r_name", "r_regionkey")

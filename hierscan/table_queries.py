@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import uuid
 
+import pyarrow.compute as pc
+
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
@@ -278,4 +280,32 @@ def score_against_frozen(spark, d):
     return score_against((references(r), level_stats(r.level_scores)), slide(S.generated(spark, 500), M)).select("series_id", "i", r6("s"))
 
 
+@query()
+def score_stream_hourly(spark, d):
+    """The hourly series as a stream, scored against the references that were learned from it."""
+    from hierscan.operators.nearest import rows_of
+
+    r = hrd(spark, d)
+    table = references(r).select("level", "i", "x").toArrow()  # the references of one small series
+    refs = {int(k): rows_of(table.filter(pc.equal(table.column("level"), k))) for k in sorted(set(table.column("level").to_pylist()))}
+    stats = {s["level"]: (s["mu"], s["sigma"]) for s in level_stats(r.level_scores).where("level > 0").collect()}
+    path = folder(spark)
+    S.events_hourly(spark, d).select("series_id", "t", "v").write.parquet(path)
+    stream = spark.readStream.schema("series_id string, t long, v double").parquet(path)
+    out = streams.run_to_end(streams.score_stream(stream, refs, stats, M), f"scores_{uuid.uuid4().hex}")
+    return out.select("series_id", "t", r6("s"))
+
+
+@query("SELECT series_id, t, channel, v - lag(v) OVER (PARTITION BY series_id ORDER BY t) AS step FROM (WITH " + O.series(O.EVENTS) + " SELECT * FROM s)")
+def lag_diff_hourly(spark, d):
+    return S.events_hourly(spark, d).withColumn("step", F.col("v") - F.lag("v").over(Window.partitionBy("series_id").orderBy("t"))).drop("v")
+
+
+@query("SELECT o_orderpriority, r_name, count(*) AS n, round(avg(o_totalprice), 4) AS mean FROM " + O.NATION_JOIN + " GROUP BY ROLLUP (r_name, o_orderpriority)")
+def priority_rollup(spark, d):
+    o = S.load(spark, d, "orders").select("o_orderkey", "o_orderpriority", "o_custkey", "o_totalprice")
+    n = S.orders_by_nation_names(spark, d)
+    return o.join(n, F.col("o_custkey") == F.col("c_custkey")).rollup("r_name", "o_orderpriority").agg(F.count("*").alias("n"), F.round(F.avg("o_totalprice"), 4).alias("mean")).select("o_orderpriority", "r_name", "n", "mean")
+
+
 __all__ = ["QUERIES", "SQL"]

@@ -13,53 +13,80 @@ from pyspark.sql import functions as F
 
 from hierscan.baselines import windows as B
 from hierscan.functions.columns import normalise
-from hierscan.measure_queries import TOP_FIVE, run_method, scored
+from hierscan.measure_queries import TOP_FIVE, run_method
 from hierscan.metrics import accuracy as A
 from hierscan.metrics import ranks as R
+from hierscan.operators import nearest as N
 from hierscan.operators import scoring
 from hierscan.operators.detector import HRD
-from hierscan.operators.windows import slide
+from hierscan.operators.windows import slide, standardise_channels
 from hierscan.plans.lineage import settle
 from hierscan.sources import plants as P
+from hierscan.sources import series as S
 
 Runner = Callable[[DataFrame, int], DataFrame]
 POLICIES = ("none", "zscore", "minmax", "unit")
 WIDTHS = (16, 32, 64, 128)
+MULTIVARIATE = ("kmeans_windows", "sub_knn", "sub_pca", "mcd", "cblof", "ocsvm_rff", "autoencoder", "conv_forecast", "linear_forecast", "random_score")
+
+
+def panel(series: DataFrame, plants: tuple[str, ...], m: int, base: str) -> DataFrame:
+    """The series once with each plant, as one panel, so that every method runs once over all of them."""
+    named = (P.plant(series, p, m).withColumn("series_id", F.concat_ws("/", F.lit(base), F.lit(p), "series_id")) for p in plants)
+    return settle(reduce(DataFrame.unionByName, named))
+
+
+def marked(planted: DataFrame, timeline: DataFrame, method: str) -> DataFrame:
+    """A timeline with the planted labels: what the measures take."""
+    labels = planted.where("channel = 0").select("series_id", "t", "label")
+    return timeline.where("z IS NOT NULL").join(labels, ["series_id", "t"]).select(F.lit(method).alias("method"), "series_id", "t", F.col("z").alias("score"), "label")
 
 
 def compare(series: DataFrame, m: int, plants: tuple[str, ...], runners: dict[str, Runner], base: str, buffers: list[int] | None = None) -> DataFrame:
-    """All five measures of every runner on every plant. A runner takes the planted series and m, and gives a timeline."""
-    parts = []
-    for name in plants:
-        planted = settle(P.plant(series, name, m))
-        parts += [scored(planted, run(planted, m), method, f"{base}/{name}") for method, run in runners.items()]
-    return settle(A.all_measures(settle(reduce(DataFrame.unionByName, parts)), buffers or A.default_buffers(m)))
+    """All five measures of every runner on every plant. A runner takes the panel and m, and gives a timeline."""
+    planted = panel(series, plants, m, base)
+    parts = [settle(marked(planted, run(planted, m), method)) for method, run in runners.items()]
+    return settle(A.all_measures(reduce(DataFrame.unionByName, parts), buffers or A.default_buffers(m)))
 
 
 def detector(**options) -> Runner:
     return lambda series, m: HRD(**{"m": m, **options}).detect(series).timeline
 
 
-def baseline(name: str, policy: str = "none") -> Runner:
+def baseline(name: str, policy: str = "none", width: int | None = None) -> Runner:
+    """width 1 scores points instead of windows."""
+
     def run(series: DataFrame, m: int) -> DataFrame:
         if name == "spectral_residual":
-            return B.spectral_residual(series)
-        w = settle(normalise(slide(series, m), policy))
-        scores = B.METHODS[name](w, m).join(w.select("series_id", "i", "start"), ["series_id", "i"])
-        return scoring.overlap_average(scores, series.where("channel = 0"), m)
+            return B.spectral_residual(series.where("channel = 0"))
+        multi = not series.where("channel > 0").isEmpty()
+        own = width or m
+        w = normalise(slide(standardise_channels(series) if multi else series, own, keep=True), policy)
+        scores = B.METHODS[name](w, own).join(w.select("series_id", "i", "start"), ["series_id", "i"])
+        return scoring.overlap_average(scores, series.where("channel = 0"), own)
 
     return run
 
 
 def overall(series: DataFrame, m: int, plants: tuple[str, ...], base: str, methods: tuple[str, ...] = TOP_FIVE) -> DataFrame:
     """The detector, exact and approximate, beside baselines."""
-    return compare(series, m, plants, {"hrd": detector(), "hrd_pivot": detector(nn="pivot"), **{n: baseline(n) for n in methods}}, base)
+    return compare(series, m, plants, {"hrd": detector(), "hrd_approx": detector(nn="approx"), **{n: baseline(n) for n in methods}}, base)
+
 
+def multivariate(series: DataFrame, m: int, plants: tuple[str, ...], base: str) -> DataFrame:
+    """The detector beside the baselines on several channels, windows and points."""
+    runners = {"hrd": detector(), "hrd_approx": detector(nn="approx"), **{n: baseline(n) for n in MULTIVARIATE}}
+    return compare(series, m, plants, runners | {"point_pca": baseline("sub_pca", width=1), "point_knn": baseline("sub_knn", width=1)}, base)
 
-def significance(results: DataFrame, measure: str = "VUS-PR", alpha: float = 0.05) -> tuple[DataFrame, DataFrame]:
-    """Mean ranks of the methods, and the pairs with their critical difference."""
-    table = results.where(F.col("measure") == measure).select(F.col("series_id").alias("block"), "method", "value")
-    return R.mean_ranks(table), R.nemenyi(table, alpha)
+
+def block_table(results: DataFrame, measure: str = "VUS-PR") -> DataFrame:
+    return results.where(F.col("measure") == measure).select(F.col("series_id").alias("block"), "method", "value")
+
+
+def significance(results: DataFrame, measure: str = "VUS-PR", alpha: float = 0.05) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Mean ranks of the methods, the pairs with their critical difference, and the runs of methods that a diagram joins."""
+    table = block_table(results, measure)
+    return R.mean_ranks(table), R.nemenyi(table, alpha), R.cliques(table, alpha)
 
 
 def by_domain(results: DataFrame, domains: DataFrame, measure: str = "VUS-PR") -> DataFrame:
@@ -91,7 +118,8 @@ def window_length(series: DataFrame, plants: tuple[str, ...], base: str, widths:
 
 def aggregation(series: DataFrame, m: int, plants: tuple[str, ...], base: str) -> DataFrame:
     """Fusion of all levels, late ensembles, a single level, and level 0 alone."""
-    kinds = {"fused": {}, "ensemble": {"fuse": "ensemble:mean"}, "single level": {"fuse": "single"}, "level 0": {"mode": "reference", "level": 0}, "no level 0": {"include_l0": False}}
+    kinds = {"fused": {}, "single level": {"fuse": "single"}, "level 0": {"mode": "reference", "level": 0}, "no level 0": {"include_l0": False}}
+    kinds |= {f"ensemble {how}": {"fuse": f"ensemble:{how}"} for how in ("mean", "max", "aom", "moa", "thresh")}
     return compare(series, m, plants, {n: detector(**o) for n, o in kinds.items()}, base)
 
 
@@ -103,17 +131,32 @@ def by_type(results: DataFrame, measure: str = "VUS-PR") -> DataFrame:
     return split("type").unionByName(split("multiplicity"))
 
 
-def depth(series: DataFrame, m: int, plant: str, base: str) -> DataFrame:
-    """VUS-PR of the fusion of levels up to each depth: series_id, normalised_depth, value. Depth 0 is the level-0 line."""
-    planted = settle(P.plant(series, plant, m))
+def depth(series: DataFrame, m: int, plants: tuple[str, ...], base: str) -> DataFrame:
+    """VUS-PR of the fusion of levels up to each depth: series_id, normalised_depth, value. The first depth is the level-0 line."""
+    planted = panel(series, plants, m, base)
     r = HRD(m=m).detect(planted)
     z = settle(scoring.fuse_prefix(r.z))
-    starts, deepest = r.windows.select("series_id", "i", "start"), z.agg(F.max("depth")).first()[0]
-    lines = [
-        scored(planted, scoring.overlap_average(z.where(F.col("depth") == k).join(starts, ["series_id", "i"]), planted, m), str(k), f"{base}/{plant}") for k in range(deepest + 1)
-    ]
-    v = A.vus_pr(reduce(DataFrame.unionByName, lines), A.default_buffers(m))
-    return v.select("series_id", ((F.col("method").cast("int") + 1) / F.lit(deepest + 1)).alias("normalised_depth"), "value")
-
-
-__all__ = ["aggregation", "by_domain", "by_type", "compare", "depth", "normalisation", "overall", "run_method", "sensitive_subset", "significance", "window_length"]
+    starts, deepest = settle(r.windows.select("series_id", "i", "start")), z.groupBy("series_id").agg(F.max("depth").alias("deepest"))
+    keyed = z.join(starts, ["series_id", "i"]).withColumn("series_id", F.concat_ws("@", "series_id", "depth"))
+    points = planted.where("channel = 0").select("series_id", "t", "label").join(z.select("series_id", "depth").distinct(), "series_id")
+    points = points.select(F.concat_ws("@", "series_id", "depth").alias("series_id"), "t", F.lit(0).alias("channel"), "label")
+    v = A.vus_pr(marked(points, scoring.overlap_average(keyed, points, m), "hrd"), A.default_buffers(m))
+    parts = F.split("series_id", "@")
+    return v.select(parts[0].alias("series_id"), parts[1].cast("int").alias("depth"), "value").join(deepest, "series_id").select("series_id", ((F.col("depth") + 1) / (F.col("deepest") + 1)).alias("normalised_depth"), "value")
+
+
+def exact_and_approximate(spark, lengths: tuple[int, ...], m: int = 32, plant: str = "P4") -> DataFrame:
+    """length, recall, ratio, exact_pairs, approx_pairs, exact_vus, approx_vus on generated series with a plant."""
+    out = []
+    for n in lengths:
+        planted = panel(S.generated(spark, n), (plant,), m, str(n))
+        w = slide(planted, m, keep=True)
+        counted = [spark.sparkContext.accumulator(0) for _ in range(2)]
+        near = [settle(N.by_broadcast(w, w, meter=counted[0])), settle(N.by_pivot(w, w, meter=counted[1]))]
+        found = R.nn_recall(*near).first()
+        vus = {r["method"]: r["value"] for r in compare(S.generated(spark, n), m, (plant,), {"exact": detector(nn="broadcast"), "approx": detector(nn="pivot")}, str(n)).where("measure = 'VUS-PR'").collect()}
+        out.append((n, found["recall"], found["ratio"], counted[0].value, counted[1].value, vus["exact"], vus["approx"]))
+    return spark.createDataFrame(out, "length long, recall double, ratio double, exact_pairs long, approx_pairs long, exact_vus double, approx_vus double")
+
+
+__all__ = ["aggregation", "exact_and_approximate", "multivariate", "panel", "by_domain", "by_type", "compare", "depth", "normalisation", "overall", "run_method", "sensitive_subset", "significance", "window_length"]
