@@ -171,7 +171,8 @@ def test_saved_model_scores_alike(spark, hourly, tmp_path):
 
 def test_plan():
     assert plan(100, 100, 16).name == "local" and plan(100_000, 100_000, 16).name == "broadcast"
-    assert plan(10**7, 10**7, 64).name == "pivot" and plan(10**7, 10**7, 64, "exact").name == "blocks" and plan(10**9, 1000, 64).exact
+    assert plan(10**7, 10**7, 64, "approx").name == "pivot" and not plan(10**7, 10**7, 64, "approx").exact
+    assert plan(10**7, 10**7, 64).name == plan(10**7, 10**7, 64, "exact").name == "blocks" and plan(10**9, 1000, 64).exact  # size alone never gives up exactness
 
 
 @pytest.mark.parametrize("name", sorted(B.METHODS))

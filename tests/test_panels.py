@@ -15,7 +15,7 @@ def waves(spark, periods, n=240):
 
 def test_unknown_ensemble_is_refused():
     with pytest.raises(ValueError):
-        scoring.ensemble(None, None, None, 4, "moa")
+        scoring.ensemble(None, None, None, 4, "median")
 
 
 def test_window_length_is_of_all_series(spark):
