@@ -68,7 +68,7 @@ def width(windows: DataFrame | Local) -> int:
 
 def quantile(scores: DataFrame | np.ndarray, share: float) -> float:
     """Of the scores that mapped gives. Over the cluster within a ten-thousandth of the ranks, so no task holds all of them."""
-    return float(np.quantile(scores, share)) if isinstance(scores, np.ndarray) else scores.agg(F.percentile_approx("s", F.lit(share), F.lit(10_000))).first()[0]
+    return float(np.quantile(scores, share, method="inverted_cdf")) if isinstance(scores, np.ndarray) else scores.agg(F.percentile_approx("s", F.lit(share), F.lit(10_000))).first()[0]
 
 
 def mapped(windows: DataFrame | Local, f: Callable[[np.ndarray], np.ndarray], *shared) -> DataFrame | np.ndarray:
