@@ -103,8 +103,8 @@ def in_order(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.least("a.fp", "b.fp").alias("u"), F.greatest("a.fp", "b.fp").alias("v")).distinct()
 
 
-def verified(pairs: DataFrame, docs: DataFrame, firsts: DataFrame, size: int, t: float) -> DataFrame:
-    """The pairs u, v whose sets have similarity t or more; docs: raw, text; firsts: fp, raw of one text of each key."""
+def verified(pairs: DataFrame, texts: DataFrame, size: int, t: float) -> DataFrame:
+    """The pairs u, v whose sets have similarity t or more; texts: fp, text, one of each key."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in in_slices(batches):
@@ -112,9 +112,7 @@ def verified(pairs: DataFrame, docs: DataFrame, firsts: DataFrame, size: int, t:
             yield pa.record_batch({"fp": pa.array([k for k, _ in found], pa.int64()), "s": pa.array([s.view(np.int64) for _, s in found], pa.list_(pa.int64()))})
 
     asked = pairs.select(F.col("u").alias("fp")).union(pairs.select(F.col("v").alias("fp"))).distinct()
-    raws = firsts.join(asked, "fp", "left_semi").select("raw")
-    texts = docs.select("raw", "text").join(raws, "raw", "left_semi").groupBy("raw").agg(F.first("text").alias("text"))
-    sets = settle(texts.select("text").mapInArrow(run, "fp long, s array<long>"))
+    sets = settle(texts.join(asked, "fp", "left_semi").select("text").mapInArrow(run, "fp long, s array<long>"))
     both = pairs.join(sets.select(F.col("fp").alias("u"), F.col("s").alias("a")), "u").join(sets.select(F.col("fp").alias("v"), F.col("s").alias("b")), "v")
     shared = F.size(F.array_intersect("a", "b"))
     return both.where(shared * (1 + t) >= (F.size("a") + F.size("b")) * t - EPS).select("u", "v")
@@ -124,7 +122,6 @@ def similar(docs: DataFrame, size: int, t: float, components) -> tuple[DataFrame
     """doc_id and fp, the key of its words, by row; and node, label of the components of keys that have links. docs: doc_id, text."""
     docs = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("raw", F.xxhash64("text"))
     found = settle(prefixes(docs, rarity(docs, size), size, t))
-    firsts = settle(found.groupBy("fp").agg(F.min("raw").alias("raw")))
     distinct = settle(found.groupBy("fp").agg(*(F.first(c).alias(c) for c in ("n", "prefix", "cells"))))  # equal words have equal shingles
     postings = distinct.select("fp", "n", F.posexplode("prefix").alias("at", "s"))
     several = settle(postings.groupBy("s").agg(F.count("*").alias("c")).where("c > 1"))
@@ -136,6 +133,10 @@ def similar(docs: DataFrame, size: int, t: float, components) -> tuple[DataFrame
     met = dealt.join(several.withColumn("part", F.explode(deal)), ["s", "part"]).select("s", "part", "c", "fp", "n", "at")
     postings = settle(met.join(distinct.select("fp", "cells"), "fp").select("s", "part", "c", "fp", F.struct("fp", "n", "at", "cells").alias("e")))
 
+    # one text of each key that meets another; copies are merged before the shuffle, so those of a large group don't come to one task
+    raws = found.groupBy("fp").agg(F.min("raw").alias("raw")).join(postings.select("fp").distinct(), "fp", "left_semi")
+    texts = settle(docs.groupBy("raw").agg(F.first("text").alias("text")).join(raws, "raw").select("fp", "text"))
+
     none = docs.sparkSession.createDataFrame([], "u long, v long")
     compared, links, labels = none, none, docs.sparkSession.createDataFrame([], "node long, label long")
     for k in range(ROUNDS):
@@ -146,7 +147,7 @@ def similar(docs: DataFrame, size: int, t: float, components) -> tuple[DataFrame
         stars = settle(in_order(stars).join(compared, ["u", "v"], "left_anti"))
         if stars.isEmpty():
             break
-        compared, links = compared.unionByName(stars), links.unionByName(settle(verified(stars, docs, firsts, size, t)))
+        compared, links = compared.unionByName(stars), links.unionByName(settle(verified(stars, texts, size, t)))
         labels = settle(components(links))
 
     marked = labelled(postings, labels)
@@ -159,5 +160,5 @@ def similar(docs: DataFrame, size: int, t: float, components) -> tuple[DataFrame
     apart = apart.select(F.expr(f"inline(flatten(transform(a_held, a -> transform(filter(b_held, b -> {may_be_similar('a', 'b', t)}), b -> struct(a, b)))))"))
     rest = settle(in_order(apart).join(compared, ["u", "v"], "left_anti"))
     if not rest.isEmpty():
-        labels = settle(components(links.unionByName(verified(rest, docs, firsts, size, t))))
+        labels = settle(components(links.unionByName(verified(rest, texts, size, t))))
     return found.select("doc_id", "fp"), labels
