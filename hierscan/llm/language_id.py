@@ -150,7 +150,7 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
     order = F.xxhash64("fit_id")
     # A range of hashes that holds some more than `rows` of each language stands for a sort of all documents.
     shares = ids.groupBy("fit_lang").agg(F.least(F.lit(1.0), (2.0 * rows + 50.0) / F.count("*")).alias("share"))
-    near = ids.join(shares, "fit_lang").where(F.abs(order / F.lit(2.0**63)) <= F.col("share"))
+    near = ids.join(F.broadcast(shares), "fit_lang").where(F.abs(order / F.lit(2.0**63)) <= F.col("share"))  # one row a language; else all rows of a language come to one task
     few = near.withColumn("k", F.row_number().over(Window.partitionBy("fit_lang").orderBy(order, "fit_id"))).where(F.col("k") <= rows).select("fit_id", "fit_lang").distinct()
     own = docs.select(F.col(id_col).cast("long").alias("fit_id"), F.col(text_col).cast("string").alias("text"))
 
