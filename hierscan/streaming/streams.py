@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hierscan.operators import kernel
+from hierscan.plans.lineage import settle
 
 
 def events_stream(spark: SparkSession, sf_dir: str, files: int | None = None) -> DataFrame:
@@ -55,14 +56,16 @@ def user_sessions(events: DataFrame, gap: str = "2 hours", late: str = "1 hour")
 
 
 def run_to_end(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Runs a stream over what is there and gives the rows that it put out, gathered batch by batch into the warehouse of the session."""
+    """Runs a stream over what is there and gives the rows that it put out, as files in the session's shared folder, so that they needn't fit into the driver. Files only take append mode."""
     spark = stream.sparkSession
-    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    if checkpoint:
-        writer = writer.option("checkpointLocation", checkpoint)
-    query = writer.start()
+    settle(spark.range(0))  # makes sure of a shared folder
+    base = f"{spark.sparkContext.getCheckpointDir()}/stream-{name}"
+    where = spark._jvm.org.apache.hadoop.fs.Path(f"{base}/rows")
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).mkdirs(where)  # no files in: no batch, but a folder to read
+    writer = stream.writeStream.format("parquet").queryName(name).outputMode(mode).trigger(availableNow=True)
+    query = writer.option("path", f"{base}/rows").option("checkpointLocation", checkpoint or f"{base}/state").start()
     query.awaitTermination()
-    return spark.table(name)
+    return spark.read.schema(stream.schema).parquet(f"{base}/rows")
 
 
 def window_scorer(refs: dict[int, np.ndarray], stats: dict[int, tuple[float, float]], m: int) -> Callable:
