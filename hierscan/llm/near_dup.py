@@ -142,7 +142,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """Per document: doc_id, fp and component_id, the smallest doc_id that it reaches over links.
 
     Links join fingerprints at most two bits apart; if a similarity is given, texts whose sets of shingles have that
-    Jaccard similarity or more (see similar.py), and fp is a hash of the words. Null and wordless texts share one fp
+    Jaccard similarity or more, by the anchors and beyond their reach (see similar.py), and fp is a hash of the words. Null and wordless texts share one fp
     and link like any other. Rows with a null id give a row with their component's id, which is null only if no linked
     row has an id. Repeated rows each give a row. Columns of other names don't matter. No rows in: no rows out.
     """
@@ -150,7 +150,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         docs = settle(fingerprints(docs, id_col, text_col, size))
         labels = settle(components(links(docs.select("fp").distinct())))
     else:
-        docs, labels = similar(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")), size, similarity, components)
+        docs, labels = similar(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")), size, similarity, links, components)
     first = docs.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count("*").alias("n"))
     linked = labels.join(first, labels.node == first.fp).select("node", "label", "first")
     smallest = linked.groupBy("label").agg(F.min("first").alias("least"))

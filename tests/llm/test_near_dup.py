@@ -145,3 +145,35 @@ def test_odd_rows_by_similarity(odd, nothing):
     assert kept.columns == odd.columns
     assert sorted((r.doc_id for r in kept.collect()), key=str) == [1, 3, 6, 7, 8, None]
     assert N.one_of_each(nothing, size=5, similarity=0.8).count() == 0
+
+
+def test_fingerprints_of_shingles_are_simhashes():
+    from hierscan.llm import similar as S
+
+    rng = random.Random(4)
+    for n in (0, 1, 4, 5, 6, 50, 400):
+        text = " ".join(rng.choice(["Ab", "é", "x", "Long", "\n", "q!"]) for _ in range(n)).encode()
+        assert S.fingerprint(S.hashes(text, 5)[1], block=7) % 2**64 == N.simhash(text, 5)
+
+
+def test_the_stage_goes_by_the_anchors_and_beyond(spark, monkeypatch):
+    """Close copies are linked by the anchors alone, those of similarity 0.8 beyond them; dense groups lose no link."""
+    from hierscan.llm import similar as S
+
+    asked = []
+
+    def links(fps):
+        asked.append(fps.count())
+        return N.links(fps)
+
+    words = [f"w{k}" for k in range(400)]
+    close, far = words[:399] + ["new"], words[:80] + ["a"] + words[81:200] + ["b"] + words[201:]
+    docs = spark.createDataFrame([(k, " ".join(w)) for k, w in enumerate([words, close, far, words, ["other", "text"]])], "doc_id long, text string")
+    distance = lambda a, b: (N.simhash(" ".join(a).encode(), 5) ^ N.simhash(" ".join(b).encode(), 5)).bit_count()
+    assert distance(words, close) <= 2
+    whole, labels = S.similar(docs, 5, 0.8, links, N.components)
+    assert asked and labels.count() == 3
+    none = lambda t, batches: (x for x in [] if list(batches))
+    monkeypatch.setattr(S, "near_pairs", none)
+    _, labels = S.similar(docs, 5, 0.8, links, N.components)
+    assert labels.count() == 2 + (distance(words, far) <= 2)
