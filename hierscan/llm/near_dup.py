@@ -11,8 +11,9 @@ links are bounded by the number of distinct fingerprints. Comparison is an equi-
 fingerprints share a home, the other half is cut in three as well: it differs in two bits at most, so one piece is equal,
 and the comparison goes by anchor and piece.
 
-Components come from contraction rounds: each partition of the links is reduced to its trees, trees that share a member
-are linked by their roots, and the next round works on roots alone.
+Components come from contraction rounds: each partition of the links is reduced to its trees. If more are left than one
+task holds, they are dealt over several tasks by number and reduced there, trees that share a member are linked by their
+roots, and the next round works on roots alone.
 """
 
 from __future__ import annotations
@@ -116,20 +117,37 @@ def roots_of(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def components(pairs: DataFrame, links_per_task: int = LINKS_PER_TASK) -> DataFrame:
-    """node and label, equal within a component, for the nodes of links u, v. No links: no rows."""
+    """node and label, equal within a component, for the nodes of links u, v. No links: no rows.
+
+    Links are reduced where they lie first. What is left is dealt out by number, not by key, so a task holds a bounded
+    number of links whatever the partitions and hubs, and what one task can hold is finished there at once.
+    """
 
     def reduce(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [(x.column(0).to_numpy(), x.column(1).to_numpy()) for x in batches if x.num_rows]
+        held, n = [], 0
+        for x in batches:
+            if x.num_rows:
+                held.append((x.column(0).to_numpy(), x.column(1).to_numpy()))
+                n += x.num_rows
+            if n >= links_per_task:
+                yield trees_of(held)
+                held, n = [], 0
         if held:
-            node, root = roots_of(*(np.concatenate(x) for x in zip(*held)))
-            yield pa.record_batch({"node": node, "root": root})
+            yield trees_of(held)
+
+    def trees_of(held: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
+        node, root = roots_of(*(np.concatenate(x) for x in zip(*held)))
+        return pa.record_batch({"node": node, "root": root})
 
-    maps, pairs = [], settle(pairs.distinct())
-    while n := pairs.count():
-        trees = settle(pairs.repartition(math.ceil(n / links_per_task), "v").mapInArrow(reduce, "node long, root long"))
+    reduced = "node long, root long"
+    maps, pairs = [], settle(pairs.select("u", "v").mapInArrow(reduce, reduced).where("root <> node").select(F.col("root").alias("u"), F.col("node").alias("v")))
+    while (n := pairs.count()) > links_per_task:
+        trees = settle(pairs.repartition(math.ceil(n / links_per_task)).mapInArrow(reduce, reduced))
         up = trees.groupBy("node").agg(F.min("root").alias("up"))
         maps.append(up)
         pairs = settle(trees.join(up, "node").where("root <> up").select(F.col("up").alias("u"), F.col("root").alias("v")).distinct())
+    if n:
+        maps.append(pairs.repartition(1).mapInArrow(reduce, reduced).select("node", F.col("root").alias("up")))
     if not maps:
         return pairs.select(F.col("u").alias("node"), F.col("v").alias("label"))
     out = maps[0].select("node", F.col("up").alias("label"))

@@ -216,6 +216,11 @@ def verified(pairs: DataFrame, texts: DataFrame, size: int, t: float) -> DataFra
     return both.select("u", "v", "a", "b").mapInArrow(run, "u long, v long")
 
 
+def joined(labels: DataFrame, more: DataFrame, components) -> DataFrame:
+    """Labels of the components so far and more links. Those links are settled first, so that no task needs a Python worker for them and one for the components."""
+    return settle(components(labels.select(F.col("label").alias("u"), F.col("node").alias("v")).unionByName(settle(more))))
+
+
 def by_fingerprint(keys: DataFrame, links) -> DataFrame:
     """Pairs u, v of texts whose fingerprints the anchors link: each text with one of its fingerprint, and one of each fingerprint with one of each that is linked. keys: sim, fp."""
     keys = settle(keys.distinct())
@@ -244,8 +249,7 @@ def similar(docs: DataFrame, size: int, t: float, links, components) -> tuple[Da
     asked = compared.select(F.col("u").alias("fp")).union(compared.select("v")).union(dense.select("fp")).distinct()
     raws = found.groupBy("fp").agg(F.min("raw").alias("raw")).join(asked, "fp", "left_semi")
     texts = settle(docs.groupBy("raw").agg(F.first("text").alias("text")).join(raws, "raw").select("fp", "text"))
-    linked = settle(verified(compared, texts, size, t))
-    labels = settle(components(linked))
+    labels = settle(components(settle(verified(compared, texts, size, t))))
     if dense.isEmpty():
         return found.select("doc_id", "fp"), labels
 
@@ -260,8 +264,8 @@ def similar(docs: DataFrame, size: int, t: float, links, components) -> tuple[Da
         stars = settle(in_order(stars).join(compared, ["u", "v"], "left_anti"))
         if stars.isEmpty():
             break
-        compared, linked = compared.unionByName(stars), linked.unionByName(settle(verified(stars, texts, size, t)))
-        labels = settle(components(linked))
+        compared = compared.unionByName(stars)
+        labels = joined(labels, verified(stars, texts, size, t), components)
 
     marked = labelled(postings, labels)
     mixed = marked.groupBy("s", "c").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").withColumn("part", F.explode(deal)).select("s", "part")
@@ -273,5 +277,5 @@ def similar(docs: DataFrame, size: int, t: float, links, components) -> tuple[Da
     apart = apart.select(F.expr(f"inline(flatten(transform(a_held, a -> transform(filter(b_held, b -> {may_be_similar('a', 'b', t)}), b -> struct(a, b)))))"))
     rest = settle(in_order(apart).join(compared, ["u", "v"], "left_anti"))
     if not rest.isEmpty():
-        labels = settle(components(linked.unionByName(verified(rest, texts, size, t))))
+        labels = joined(labels, verified(rest, texts, size, t), components)
     return found.select("doc_id", "fp"), labels

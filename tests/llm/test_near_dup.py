@@ -83,6 +83,31 @@ def test_components_in_rounds(spark):
     assert N.components(frame.limit(0)).count() == 0
 
 
+def test_few_links_take_one_round_in_any_partitions(spark, monkeypatch):
+    """A shuffle by key may have more partitions than asked for; then each link lay in a task of its own and a chain lost one link a round."""
+    held, dealt = [], type(spark.range(1)).repartition
+    monkeypatch.setattr(N, "settle", lambda df, f=N.settle: held.append(1) or f(df))
+    monkeypatch.setattr(type(spark.range(1)), "repartition", lambda self, n, *keys: dealt(self, max(n, 40) if keys else n, *keys))
+    pairs = [(k, k + 1) for k in range(8)] + [(20, 30), (25, 30)]
+    frame = spark.createDataFrame(pairs * 2, "u long, v long").repartition(5, "u")
+    labels = {r.node: r.label for r in N.components(frame).collect()}
+    assert labels == {k: 0 for k in range(9)} | {20: 20, 25: 20, 30: 20}
+    assert len(held) == 1
+
+
+def test_a_task_reduces_its_links_in_bounded_parts(spark):
+    rng = random.Random(2)
+    pairs = [tuple(sorted(rng.sample(range(300), 2))) for _ in range(260)]
+    node, root = N.roots_of(*np.array(pairs).T)
+    frame = spark.createDataFrame(pairs, "u long, v long").coalesce(1)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "20")
+    try:
+        for per_task in (50, 1_000):
+            assert {r.node: r.label for r in N.components(frame, per_task).collect()} == dict(zip(node.tolist(), root.tolist()))
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
 def test_roots_of():
     node, root = N.roots_of(np.array([5, 3, 9]), np.array([3, 1, 8]))
     assert dict(zip(node.tolist(), root.tolist())) == {1: 1, 3: 1, 5: 1, 8: 8, 9: 8}
